@@ -2,10 +2,18 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rederive.llm.common import table
+from rederive.llm.common import shared_dir, table
+
+
+def tokenizer_path() -> str:
+    from rederive import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
 def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -15,6 +23,19 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_words", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
 
 
+def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rederive.llm.token_store import TokenStore
+
+    path = f"{shared_dir(spark)}/tokens-{uuid.uuid4().hex}"
+    return TokenStore.write(table(spark, sf_dir, "documents"), path, tokenizer_path()).checksums()
+
+
+def op10_vector_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rederive.llm.packing import pack_documents
+
+    return pack_documents(table(spark, sf_dir, "documents"), tokenizer_path())
+
+
 def queries() -> dict:
     return {k: f for k, f in globals().items() if k.startswith("op") and k[2].isdigit()}
 
