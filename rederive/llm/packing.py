@@ -52,16 +52,18 @@ class Packer:
             raise ValueError(f"an item asks for more than a whole bin: {kinds[over][0].tolist()}, limits {self.limits.tolist()}")
         share = kinds / self.limits
         closed: list[tuple[int, list]] = []
-        while len(kinds):
-            scarce = (count[:, None] * share).sum(0)
-            weight = scarce / max(scarce.sum(), 1e-12)
-            fits = (count > 0) & (kinds <= self.left).all(1)
-            if fits.any():
-                k = int(np.argmax(np.where(fits, share @ (weight * self.left / self.limits), -1.0)))
+        weight, waiting = None, len(items)
+        while waiting:
+            if weight is None or not self.open:
+                scarce = count @ share
+                weight = scarce / max(scarce.sum(), 1e-12) / self.limits
+            fits = (count > 0) & (kinds[:, 0] <= self.left[0]) & (kinds[:, 1] <= self.left[1]) & (kinds[:, 2] <= self.left[2])
+            score = (share @ (weight * self.left) + 1) * fits
+            k = int(score.argmax())
+            if fits[k]:
                 self._put(wait[k].pop(), kinds[k], kinds[k])
                 count[k] -= 1
-            elif not count.any():
-                break
+                waiting -= 1
             elif self.divisible and self.left.min() > 0:
                 k = int(np.flatnonzero(count)[np.argmax(kinds[count > 0, 0])])
                 (item, at), whole = wait[k].pop(), kinds[k]

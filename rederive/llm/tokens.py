@@ -9,12 +9,13 @@ other arrangement of white space around a space are encoded whole.
 from __future__ import annotations
 
 import os
+from array import array
 
 import numpy as np
 
 from rederive.llm.common import process_cache
 
-#: Parts remembered by one process; when full the table starts anew, which costs time but changes no result.
+#: Parts remembered by one process, and those of one more call; when full the table starts anew, which costs time but changes no result.
 TABLE = 1_000_000
 
 
@@ -31,17 +32,36 @@ def encoder(path: str, end_id: int | None = 0):
         size = np.zeros(t.get_vocab_size(), np.int64)  # bytes of each token: a character of its name is one byte
         for token, i in t.get_vocab().items():
             size[i] = len(token)
-        cache["tokens", path] = t, size, {}
-    tokenizer, size, parts = cache["tokens", path]
+        marks = {x: np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in ".,"}
+        cache["tokens", path] = t, size, marks, {}
+    tokenizer, size, marks, parts = cache["tokens", path]
+    model = tokenizer.model
     end = b"" if end_id is None else int(end_id).to_bytes(4, "little")
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def learn(new: list[str]) -> None:
-        """Encode new parts as one text; the tokens' sizes tell where each part ends."""
-        for at in range(0, len(new), 4096):
-            some = new[at : at + 4096]
+    def word(x: str) -> bytes | None:
+        """Ids of a space and ASCII letters: one pre-token, so the model alone decides; None if x is anything else."""
+        return array("I", [t.id for t in model.tokenize("\u0120" + x)]).tobytes() if x.isalpha() and x.isascii() else None
+
+    def learn(new: set[str]) -> None:
+        """Encode new parts: words with at most one mark behind them by the model, the others as one text, in which
+        the tokens' sizes tell where each part ends."""
+        other = []
+        for x in new:
+            if x[-1] in marks:
+                stem = x[:-1]
+                ids = parts.get(stem) or word(stem) if stem.isalpha() and stem.isascii() else None
+                ids = ids and ids + marks[x[-1]]
+            else:
+                ids = word(x)
+            if ids is None:
+                other.append(x)
+            else:
+                parts[x] = ids
+        for at in range(0, len(other), 64):
+            some = other[at : at + 64]
             ids = np.array(tokenizer.encode_batch_fast([" " + " ".join(some)], add_special_tokens=False)[0].ids, "<u4")
             cut = np.searchsorted(np.cumsum(size[ids]), np.cumsum([len(x.encode()) + 1 for x in some])) + 1
             lo = 0
@@ -51,24 +71,25 @@ def encoder(path: str, end_id: int | None = 0):
 
     def encode(texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [end] * len(texts)
-        cut: list[tuple[int, str, list[str]]] = []
-        new: set[str] = set()
+        if len(parts) > TABLE:
+            parts.clear()
+        get = parts.get
         for i, text in enumerate(texts):
-            if text:
-                first, *rest = text.split(" ")
-                some = set(rest).difference(parts)
-                if not first or first[-1].isspace() or not rest or any(not x or x[0].isspace() or x[-1].isspace() for x in some):
+            if not text:
+                continue
+            first, *rest = text.split(" ")
+            ids = list(map(get, rest))
+            if None in ids:
+                new = {x for x, v in zip(rest, ids, strict=True) if v is None}
+                if any(not x or x[0].isspace() or x[-1].isspace() for x in new):
                     out[i] = whole(text) + end
-                else:
-                    cut.append((i, first, rest))
-                    new |= some
-        if len(parts) + len(new) > TABLE:
-            parts.clear()
-            new = {x for _, _, rest in cut for x in rest}
-        learn(list(new))
-        get = parts.__getitem__
-        for i, first, rest in cut:
-            out[i] = b"".join([whole(first), *map(get, rest), end])
+                    continue
+                learn(new)
+                ids = map(get, rest)
+            if not first or first[-1].isspace() or not rest:
+                out[i] = whole(text) + end
+            else:
+                out[i] = b"".join([whole(first), *ids, end])
         return out
 
     return encode
