@@ -36,6 +36,19 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_words", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
 
 
+def held_out(doc_id: str = "doc_id"):
+    """Rows kept from training: crc32 of the id as text, modulo 5, is 0."""
+    return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 5 == 0, F.lit(True))
+
+
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rederive.llm.language_id import fit_calibrated, predict
+
+    docs = table(spark, sf_dir, "documents")
+    model = fit_calibrated(docs.where(~held_out()).select("text", "lang"))
+    return predict(docs.select("doc_id", "text"), model).select("doc_id", held_out().alias("held_out"), "lang_pred", "score", "cross_entropy", "rejected")
+
+
 def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rederive.llm.token_store import TokenStore
 
