@@ -9,6 +9,7 @@ other arrangement of white space around a space are encoded whole.
 from __future__ import annotations
 
 import os
+import re
 from array import array
 
 import numpy as np
@@ -18,6 +19,9 @@ from rederive.llm.common import process_cache
 #: Parts remembered by one process, and those of one more call; when full the table starts anew, which costs time but changes no result.
 TABLE = 1_000_000
 
+#: Byte-level names of the bytes that aren't named by their own Latin-1 character: 256 up, in ascending order.
+_NAMES = {b: 256 + k for k, b in enumerate([*range(0x21), *range(0x7F, 0xA1), 0xAD])}
+
 
 def encoder(path: str, end_id: int | None = 0):
     """A function from a list of texts (None: empty) to a list of little-endian unsigned 32-bit ids as bytes, each
@@ -35,15 +39,19 @@ def encoder(path: str, end_id: int | None = 0):
         marks = {x: np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in ".,"}
         cache["tokens", path] = t, size, marks, {}
     tokenizer, size, marks, parts = cache["tokens", path]
-    model = tokenizer.model
+    model, latin = tokenizer.model, re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
     end = b"" if end_id is None else int(end_id).to_bytes(4, "little")
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def word(x: str) -> bytes | None:
-        """Ids of a space and ASCII letters: one pre-token, so the model alone decides; None if x is anything else."""
-        return array("I", [t.id for t in model.tokenize("\u0120" + x)]).tobytes() if x.isalpha() and x.isascii() else None
+        """Ids of a space and Latin letters: one pre-token, so the model alone decides; None if x is anything else."""
+        if x.isascii():
+            return array("I", [t.id for t in model.tokenize("\u0120" + x)]).tobytes() if x.isalpha() else None
+        if latin(x):
+            return array("I", [t.id for t in model.tokenize("\u0120" + x.encode().decode("latin-1").translate(_NAMES))]).tobytes()
+        return None
 
     def learn(new: set[str]) -> None:
         """Encode new parts: words with at most one mark behind them by the model, the others as one text, in which
@@ -52,7 +60,7 @@ def encoder(path: str, end_id: int | None = 0):
         for x in new:
             if x[-1] in marks:
                 stem = x[:-1]
-                ids = parts.get(stem) or word(stem) if stem.isalpha() and stem.isascii() else None
+                ids = stem and (parts.get(stem) if stem.isalpha() else None) or word(stem)
                 ids = ids and ids + marks[x[-1]]
             else:
                 ids = word(x)
@@ -80,12 +88,14 @@ def encoder(path: str, end_id: int | None = 0):
             first, *rest = text.split(" ")
             ids = list(map(get, rest))
             if None in ids:
-                new = {x for x, v in zip(rest, ids, strict=True) if v is None}
+                miss = [k for k, v in enumerate(ids) if v is None]
+                new = {rest[k] for k in miss}
                 if any(not x or x[0].isspace() or x[-1].isspace() for x in new):
                     out[i] = whole(text) + end
                     continue
                 learn(new)
-                ids = map(get, rest)
+                for k in miss:
+                    ids[k] = parts[rest[k]]
             if not first or first[-1].isspace() or not rest:
                 out[i] = whole(text) + end
             else:
