@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rederive.llm.common import shared_dir, table
+from rederive.llm.common import shared_dir, staged, table
 
 
 def tokenizer_path() -> str:
@@ -56,6 +56,14 @@ def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return TokenStore.write(table(spark, sf_dir, "documents"), path, tokenizer_path()).checksums()
 
 
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rederive.llm import quality
+
+    stats = staged(quality.with_statistics(table(spark, sf_dir, "documents")), "statistics")
+    model = quality.fit(stats, table(spark, sf_dir, "labels").where(~held_out()))
+    return quality.score(stats, model).select("doc_id", held_out().alias("held_out"), "score", "predicted")
+
+
 def op10_vector_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rederive.llm.packing import pack_documents
 
