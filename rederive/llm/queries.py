@@ -29,6 +29,12 @@ def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op6_vector_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rederive.llm.vector_join import cosine_links
+
+    return cosine_links(table(spark, sf_dir, "embeddings"))
+
+
 def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rederive.llm.substring_dedup import substring_dedup
 
