@@ -16,6 +16,12 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op3_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rederive.llm.ngram_join import similar_documents
+
+    return similar_documents(table(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
+
+
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rederive.llm.line_dedup import line_dedup
 
