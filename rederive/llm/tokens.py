@@ -39,31 +39,35 @@ def encoder(path: str, end_id: int | None = 0):
         marks = {x: np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in ".,"}
         cache["tokens", path] = t, size, marks, {}
     tokenizer, size, marks, parts = cache["tokens", path]
-    model, latin = tokenizer.model, re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
+    tokenize, latin = tokenizer.model.tokenize, re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
     end = b"" if end_id is None else int(end_id).to_bytes(4, "little")
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def word(x: str) -> bytes | None:
-        """Ids of a space and Latin letters: one pre-token, so the model alone decides; None if x is anything else."""
-        if x.isascii():
-            return array("I", [t.id for t in model.tokenize("\u0120" + x)]).tobytes() if x.isalpha() else None
-        if latin(x):
-            return array("I", [t.id for t in model.tokenize("\u0120" + x.encode().decode("latin-1").translate(_NAMES))]).tobytes()
-        return None
+        """Ids of a space and a run of letters: one pre-token, so the model alone decides; None for letters whose class
+        may depend on the Unicode version."""
+        if not x.isascii():
+            if not latin(x):
+                return None
+            x = x.encode().decode("latin-1").translate(_NAMES)
+        return array("I", [t.id for t in tokenize("\u0120" + x)]).tobytes()
 
-    def learn(new: set[str]) -> None:
+    def learn(new: set[str]) -> bool:
         """Encode new parts: words with at most one mark behind them by the model, the others as one text, in which
-        the tokens' sizes tell where each part ends."""
+        the tokens' sizes tell where each part ends.  False: a part can't be cut off."""
         other = []
         for x in new:
-            if x[-1] in marks:
-                stem = x[:-1]
-                ids = stem and (parts.get(stem) if stem.isalpha() else None) or word(stem)
+            if x.isalpha():
+                ids = word(x)
+            elif x[-1:] in marks and (stem := x[:-1]).isalpha():
+                ids = parts.get(stem) or word(stem)
                 ids = ids and ids + marks[x[-1]]
+            elif not x or x[0].isspace() or x[-1].isspace():
+                return False
             else:
-                ids = word(x)
+                ids = None
             if ids is None:
                 other.append(x)
             else:
@@ -76,6 +80,7 @@ def encoder(path: str, end_id: int | None = 0):
             for x, hi in zip(some, cut.tolist(), strict=True):
                 parts[x] = ids[lo:hi].tobytes()
                 lo = hi
+        return True
 
     def encode(texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [end] * len(texts)
@@ -90,16 +95,17 @@ def encoder(path: str, end_id: int | None = 0):
             if None in ids:
                 miss = [k for k, v in enumerate(ids) if v is None]
                 new = {rest[k] for k in miss}
-                if any(not x or x[0].isspace() or x[-1].isspace() for x in new):
+                if not learn(new):
                     out[i] = whole(text) + end
                     continue
-                learn(new)
                 for k in miss:
                     ids[k] = parts[rest[k]]
             if not first or first[-1].isspace() or not rest:
                 out[i] = whole(text) + end
             else:
-                out[i] = b"".join([whole(first), *ids, end])
+                key = first, None
+                head = get(key) or parts.setdefault(key, whole(first))
+                out[i] = b"".join([head, *ids, end])
         return out
 
     return encode
