@@ -1 +1 @@
-
+"""The surface for user functions, reducers and table functions."""

@@ -1 +1 @@
-
+"""Operators that Spark lacks, as compositions of its own."""

@@ -1 +1 @@
-
+"""Extent streams, manifests and file formats."""

@@ -1 +1 @@
-
+"""Structured Streaming: arrivals as extents, windows, late data and stateful operators."""
