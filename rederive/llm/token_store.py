@@ -52,7 +52,7 @@ class TokenStore:
         spark = df.sparkSession
         df = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
         dealt = df.repartitionByRange(c.n_tasks(df, bytes_each), "doc_id").sortWithinPartitions("doc_id", "text")
-        options = {"compression": "zstd", "parquet.block.size": row_group, "parquet.page.size": page, "parquet.enable.dictionary": "true", "parquet.writer.version": "v2"}
+        options = {"compression": "lz4_raw", "parquet.block.size": row_group, "parquet.page.size": page, "parquet.enable.dictionary": "true", "parquet.writer.version": "v2"}
         dealt.mapInArrow(encode, _SQL).write.options(**options).parquet(f"{path}/ids")
         return cls(spark, path)
 

@@ -10,7 +10,6 @@ from __future__ import annotations
 
 import os
 import re
-from array import array
 
 import numpy as np
 
@@ -30,6 +29,7 @@ def encoder(path: str, end_id: int | None = 0):
     if ("tokens", path) not in cache:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import Split
 
         t = Tokenizer.from_file(path)
         t.encode_special_tokens = True  # their strings in a text are ordinary text
@@ -37,50 +37,58 @@ def encoder(path: str, end_id: int | None = 0):
         for token, i in t.get_vocab().items():
             size[i] = len(token)
         marks = {x: np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in ".,"}
-        cache["tokens", path] = t, size, marks, {}
-    tokenizer, size, marks, parts = cache["tokens", path]
-    tokenize, latin = tokenizer.model.tokenize, re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
+        w = Tokenizer(t.model)  # the model behind a split into lines
+        w.pre_tokenizer = Split("\n", "removed")
+        cache["tokens", path] = t, size, marks, {}, w
+    tokenizer, size, marks, parts, words = cache["tokens", path]
+    latin = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
     end = b"" if end_id is None else int(end_id).to_bytes(4, "little")
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def word(x: str) -> bytes | None:
-        """Ids of a space and a run of letters: one pre-token, so the model alone decides; None for letters whose class
-        may depend on the Unicode version."""
-        if not x.isascii():
-            if not latin(x):
-                return None
-            x = x.encode().decode("latin-1").translate(_NAMES)
-        return array("I", [t.id for t in tokenize("\u0120" + x)]).tobytes()
+    def spread(some: list[str], ids: np.ndarray, lengths: list[int]) -> None:
+        """Deal the ids of parts that were encoded as one text: the tokens' sizes tell where each part ends."""
+        cut = (np.searchsorted(np.cumsum(size[ids]), np.cumsum(lengths)) + 1).tolist()
+        raw, lo = ids.tobytes(), 0
+        for x, hi in zip(some, cut, strict=True):
+            parts[x] = raw[4 * lo : 4 * hi]
+            lo = hi
 
-    def learn(new: set[str]) -> bool:
-        """Encode new parts: words with at most one mark behind them by the model, the others as one text, in which
-        the tokens' sizes tell where each part ends.  False: a part can't be cut off."""
-        other = []
+    def learn(new: set[str]) -> None:
+        """Encode new parts.  Runs of letters are one pre-token each with the space before them, so the model alone
+        decides; one mark behind them is a pre-token of its own.  Parts that can't be cut off are left out."""
+        plain, mapped, other, stems = [], [], [], []
         for x in new:
-            if x.isalpha():
-                ids = word(x)
-            elif x[-1:] in marks and (stem := x[:-1]).isalpha():
-                ids = parts.get(stem) or word(stem)
-                ids = ids and ids + marks[x[-1]]
-            elif not x or x[0].isspace() or x[-1].isspace():
-                return False
-            else:
-                ids = None
-            if ids is None:
-                other.append(x)
+            stem = x
+            if not x.isalpha():
+                if x[-1:] in marks and (stem := x[:-1]).isalpha():
+                    stems.append(x)
+                    if stem in parts or stem in new:
+                        continue
+                elif not x or x[0].isspace() or x[-1].isspace():
+                    continue
+                else:
+                    other.append(x)
+                    continue
+            if stem.isascii():
+                plain.append(stem)
+                mapped.append(stem)
+            elif latin(stem):
+                plain.append(stem)
+                mapped.append(stem.encode().decode("latin-1").translate(_NAMES))
             else:
-                parts[x] = ids
+                other.append(stem)
+        for at in range(0, len(plain), 128):
+            some = mapped[at : at + 128]
+            ids = np.array(words.encode_batch_fast(["\n\u0120".join(["", *some])[1:]], add_special_tokens=False)[0].ids, "<u4")
+            spread(plain[at : at + 128], ids, [len(x) + 1 for x in some])
         for at in range(0, len(other), 64):
             some = other[at : at + 64]
             ids = np.array(tokenizer.encode_batch_fast([" " + " ".join(some)], add_special_tokens=False)[0].ids, "<u4")
-            cut = np.searchsorted(np.cumsum(size[ids]), np.cumsum([len(x.encode()) + 1 for x in some])) + 1
-            lo = 0
-            for x, hi in zip(some, cut.tolist(), strict=True):
-                parts[x] = ids[lo:hi].tobytes()
-                lo = hi
-        return True
+            spread(some, ids, [len(x.encode()) + 1 for x in some])
+        for x in stems:
+            parts[x] = parts[x[:-1]] + marks[x[-1]]
 
     def encode(texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [end] * len(texts)
@@ -91,21 +99,21 @@ def encoder(path: str, end_id: int | None = 0):
             if not text:
                 continue
             first, *rest = text.split(" ")
+            if not first or first[-1].isspace() or not rest:
+                out[i] = whole(text) + end
+                continue
             ids = list(map(get, rest))
             if None in ids:
                 miss = [k for k, v in enumerate(ids) if v is None]
-                new = {rest[k] for k in miss}
-                if not learn(new):
+                learn({rest[k] for k in miss})
+                for k in miss:
+                    ids[k] = get(rest[k])
+                if None in ids:  # a part that can't be cut off
                     out[i] = whole(text) + end
                     continue
-                for k in miss:
-                    ids[k] = parts[rest[k]]
-            if not first or first[-1].isspace() or not rest:
-                out[i] = whole(text) + end
-            else:
-                key = first, None
-                head = get(key) or parts.setdefault(key, whole(first))
-                out[i] = b"".join([head, *ids, end])
+            key = first, None
+            head = get(key) or parts.setdefault(key, whole(first))
+            out[i] = b"".join([head, *ids, end])
         return out
 
     return encode
