@@ -126,7 +126,7 @@ def fingerprint_files(df: DataFrame, chunk: int = 4 << 20) -> DataFrame:
                     part = x[at : at + chunk]
                     v = r.concat(v, r.of_large(part), len(part))
                 fps.append(hexed(v, 64))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.compute.binary_length(b.column(1)).cast(pa.int64()), pa.array(fps)], names=["path", "length", "fp"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(x) for x in b.column(1).to_pylist()], pa.int64()), pa.array(fps)], names=["path", "length", "fp"])
 
     return df.select("path", "content").mapInArrow(run, "path string, length long, fp string")
 
