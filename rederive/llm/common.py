@@ -98,6 +98,14 @@ def process_cache() -> dict:
     return sys.__dict__.setdefault("_rederive_cache", {})
 
 
+def big_cache(owner: str) -> dict:
+    """The one large table that a process keeps, by the operator it serves: another operator's is dropped."""
+    cache = process_cache()
+    if cache.get("owner") != owner:
+        cache["owner"], cache["big"] = owner, {}
+    return cache["big"]
+
+
 def _tables() -> tuple[np.ndarray, np.ndarray]:
     """Powers of the base and of its inverse modulo 2**64."""
     if "powers" not in (kept := process_cache()):
@@ -188,8 +196,10 @@ def rolling(h: np.ndarray, n: int) -> np.ndarray:
     return mix(out)
 
 
-def slices(batches: Iterable[pa.RecordBatch], text: str, chars: int = 2_000_000) -> Iterator[pa.RecordBatch]:
-    """Cut batches so that each holds about chars bytes of the text column, one row at least."""
+def slices(batches: Iterable[pa.RecordBatch], text: str, chars: int = 2_000_000, keep: str = "") -> Iterator[pa.RecordBatch]:
+    """Cut batches so that each holds about chars bytes of the text column, one row at least.  keep: the owner of the
+    large table that may stay in this process."""
+    big_cache(keep)
     for b in batches:
         size = pa.compute.binary_length(b.column(text)).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
         part = np.cumsum(size) // chars

@@ -151,7 +151,7 @@ def pack_documents(df: DataFrame, tokenizer: str, length: int = 1024, max_segmen
             return rows([(2 * n, p) for n, p in bins])
 
         for b in batches:
-            for some in c.slices([b], "text", 1_000_000):
+            for some in c.slices([b], "text", 1_000_000, keep="tokens"):
                 full = []
                 for doc, ids in zip(some.column(0).to_pylist(), map(memoryview, encode(some.column(1).to_pylist())), strict=True):
                     n = len(ids) // 4

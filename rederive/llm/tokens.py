@@ -13,10 +13,10 @@ import re
 
 import numpy as np
 
-from rederive.llm.common import process_cache
+from rederive.llm.common import big_cache
 
 #: Parts remembered by one process, and those of one more call; when full the table starts anew, which costs time but changes no result.
-TABLE = 1_000_000
+TABLE = 800_000
 
 #: Byte-level names of the bytes that aren't named by their own Latin-1 character: 256 up, in ascending order.
 _NAMES = {b: 256 + k for k, b in enumerate([*range(0x21), *range(0x7F, 0xA1), 0xAD])}
@@ -25,7 +25,7 @@ _NAMES = {b: 256 + k for k, b in enumerate([*range(0x21), *range(0x7F, 0xA1), 0x
 def encoder(path: str, end_id: int | None = 0):
     """A function from a list of texts (None: empty) to a list of little-endian unsigned 32-bit ids as bytes, each
     with end_id behind it (None: nothing)."""
-    cache = process_cache()
+    cache = big_cache("tokens")
     if ("tokens", path) not in cache:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
