@@ -52,8 +52,12 @@ def drop_staged(df: DataFrame) -> None:
 
 
 def input_bytes(df: DataFrame) -> int:
-    """Catalyst's estimate of df's size in bytes."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """Catalyst's estimate of df's size in bytes; counted in one pass where Catalyst knows nothing."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if size < 1 << 56:
+        return size
+    each = [F.coalesce(F.octet_length(f"`{k}`"), F.lit(0)) if t in ("string", "binary") else F.lit(64) for k, t in df.dtypes]
+    return int(df.agg(F.sum(sum(each, F.lit(0)).cast("long"))).first()[0] or 0)
 
 
 def n_tasks(df: DataFrame, bytes_each: int = 16 << 20) -> int:
@@ -160,7 +164,7 @@ def words_of(bytes_: np.ndarray, fold: np.ndarray | None = LOWER) -> tuple[np.nd
         rest = bytes_[start[i] + k : end[i]]
         for at in range(0, len(rest), _PREFIX):
             part = _BYTE[rest[at : at + _PREFIX]]
-            out[i] = out[i] * (up[len(part) - 1] * _BASE) + (part * up[: len(part)][::-1]).sum(dtype=np.uint64)
+            out[i : i + 1] = out[i : i + 1] * (up[len(part) - 1 : len(part)] * _BASE) + (part * up[: len(part)][::-1]).sum(dtype=np.uint64)
     return mix(out + length.astype(np.uint64)), start, end
 
 
