@@ -110,7 +110,7 @@ SQL = {
     "fleet_debug_saved": f"with {_JOBS}, {_STAGES}, s as (select job_id, list(distinct op) as ops, sum(elapsed_s) as elapsed, min(input_id) as source from stages group by 1), j as (select * from jobs join s using (job_id)), p as (select b.cluster, b.job_id as new_job, b.elapsed from j a join j b on a.cluster = b.cluster and a.user_id = b.user_id and a.program = b.program and a.source = b.source and (b.submitted > a.submitted or (b.submitted = a.submitted and b.job_id > a.job_id)) where len(list_intersect(a.ops, b.ops)) >= 0.8 * len(list_distinct(list_concat(a.ops, b.ops)))), o as (select cluster, new_job, max(elapsed) as e, count(*) as p from p group by all) select cluster, sum(p)::bigint as pairs, count(*)::bigint as jobs, round(sum(e)::double / 3600, 6) as hours from o group by cluster",
     "stale_share_250d": f"with f as (select o_custkey, o_orderpriority, max(o_orderdate) as last, max_by(o_totalprice::decimal(18,2), (o_orderdate, o_orderkey)) as size from orders group by all), x as (select *, datediff('day', last::date, date '{TODAY}') > 250 as old from f) select count(*)::bigint as files, count(*) filter (where old)::bigint as stale_files, sum(size)::double as bytes, coalesce(sum(size) filter (where old), 0)::double as stale_bytes, round(stale_files / files, 6) as file_share, round(stale_bytes / bytes, 6) as byte_share from x",
     "storage_growth": f"with {_WRITES}, c as (select day, size - coalesce(lag(size) over (partition by o_custkey, o_orderpriority order by o_orderdate, o_orderkey), 0) as change from w), d as (select day, sum(change) as change from c group by day) select day, (sum(change) over (order by day))::double as live_bytes from d",
-    "storage_projection": f"with {_WRITES}, d as (select cluster, day, sum(size) as s from w where day < date '1995-04-01' group by all), c as (select cluster, datediff('day', date '1995-01-01', day)::double as day_no, (sum(s) over (partition by cluster order by day))::double as live from d) select cluster, round(regr_slope(live, day_no) * 730 * 0.5, 4) as unreferenced from c group by cluster",
+    "storage_projection": f"with {_WRITES}, d as (select cluster, day, sum(size) as s from w where day < date '1995-04-01' group by all), c as (select cluster, datediff('day', date '1995-01-01', day)::double as day_no, (sum(s) over (partition by cluster order by day))::double as live from d) select cluster, case when count(*) > 1 then round(regr_slope(live, day_no) * 730 * 0.5, 4) end as unreferenced from c group by cluster",
     "cb_ratio_rank": _ENTRIES + " select fp, round(ratio, 12) as ratio from r",
     "evict_until": _EVICT.format(by="ratio desc"),
     "evict_lru": _EVICT.format(by="idle_s desc"),

@@ -239,12 +239,11 @@ def agg_merged_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-@user.udf("bigint")
-def vowels(s: str) -> int:
-    return sum(s.count(x) for x in "aeiou") if s else 0
-
-
 def udf_scalar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    @user.udf("bigint")
+    def vowels(s: str) -> int:
+        return sum(s.count(x) for x in "aeiou") if s else 0
+
     return table(spark, sf_dir, "part").select("p_partkey", vowels("p_name").alias("v"))
 
 
