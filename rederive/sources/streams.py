@@ -53,7 +53,8 @@ class Streams:
     def _extents(self, name: str, df: DataFrame, by: str, base: int) -> list[dict]:
         """Write df's rows, an extent for each value of the ordinal `by`, and fingerprint them."""
         path = f"{self.root}/streams/{name}/v{time.time_ns()}"
-        df.repartition(by).write.partitionBy(by).option("compression", "zstd").parquet(path)
+        # gathered by extent, but a large extent stays split over tasks: AQE cuts rebalanced partitions by size
+        df.hint("rebalance", by).write.partitionBy(by).option("compression", "zstd").parquet(path)
         schema = T.StructType([f for f in df.schema if f.name != by])
         back = self.spark.read.schema(T.StructType([*schema, T.StructField(by, T.IntegerType())])).parquet(path)
         got = {r[by]: {"n": r["n"], "x": r["x"], "s": int(r["s"])} for r in row_digests(back, by).collect()}
