@@ -55,6 +55,8 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = common.table(spark, sf_dir, "documents")
+    mark = len(common._written)
     for name, stage in STAGES:
         docs = common.staged(stage(spark, docs, sf_dir), name)
+        common.drop_since(spark, mark, keep=docs)  # the stage's own tables and its predecessor's rows
     return docs

@@ -39,10 +39,25 @@ def staged(df: DataFrame, name: str, **options: str) -> DataFrame:
     """Write df as Parquet under the shared folder and read it back: cuts the lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/stage/{name}-{uuid.uuid4().hex}"
+    _written.append(path)
     df.write.options(**{"compression": "zstd", **options}).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Paths that ``staged`` wrote in this process, in order.
+_written: list[str] = []
+
+
+def drop_since(spark: SparkSession, mark: int, keep: DataFrame | None = None) -> None:
+    """Delete what ``staged`` wrote since _written had `mark` paths, but for what `keep` reads."""
+    own = {f.rpartition("/")[0].rpartition("/")[2] for f in keep.inputFiles()} if keep is not None else set()
+    for path in _written[mark:]:
+        if path.rpartition("/")[2] not in own:
+            p = spark._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    _written[mark:] = [x for x in _written[mark:] if x.rpartition("/")[2] in own]
+
+
 def drop_staged(df: DataFrame) -> None:
     """Delete what ``staged`` wrote, once nothing will read it again."""
     jvm = df.sparkSession._jvm

@@ -28,8 +28,8 @@ from rederive.llm.substring_dedup import _gaps, _pack, _unpack
 
 SHINGLE = 5
 PARTS = 3
-#: Rows of ids up to which a side is broadcast (8 bytes each); beyond it the join shuffles.
-BROADCAST_IDS = 2_000_000
+#: Numbers of 8 bytes up to which a side is broadcast; beyond it the join shuffles.
+BROADCAST_IDS = 4_000_000
 #: Members of a leader that one task compares with it.
 CHUNK = 512
 
@@ -113,9 +113,10 @@ def signatures(e: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return np.concatenate(sigs), np.concatenate(owners)
 
 
-def _near(ids: DataFrame) -> DataFrame:
-    """ids, to be broadcast if there are few enough of them."""
-    return F.broadcast(ids) if ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS else ids
+def _near(ids: DataFrame, values: str = "1") -> DataFrame:
+    """ids, to be broadcast if there are few enough of them; values: SQL for the numbers that a row holds."""
+    few = ids.limit(BROADCAST_IDS + 1).agg(F.coalesce(F.sum(F.expr(values)), F.lit(0))).first()[0] <= BROADCAST_IDS
+    return F.broadcast(ids) if few else ids
 
 
 _BLOBS = pa.schema([("bucket", pa.int64()), ("blob", pa.binary())])
@@ -211,7 +212,7 @@ def _links(docs: DataFrame, pairs: DataFrame, threshold: int) -> DataFrame:
                     good.append(v)
         return pa.table({"u": pa.array([u] * len(good), pa.int64()), "v": pa.array(good, pa.int64())}, schema=out)
 
-    wanted = docs.join(_near(tasks), "doc_id")
+    wanted = docs.join(_near(tasks, "1 + 2 * size(us)"), "doc_id")
     return wanted.select("doc_id", "text", "us", "ss").mapInArrow(deal, "u long, s long, doc_id long, members binary").groupBy("u", "s").applyInArrow(compare, "u long, v long")
 
 
@@ -246,7 +247,7 @@ def similar_documents(df: DataFrame, threshold: int = 80, id_col: str = "doc_id"
     comp = c.staged(c.components(links, "u", "v"), "components")
     # sets that share a signature but weren't linked through its least one: compare those of different components
     many = groups.where("size(members) > 2").withColumn("g", F.xxhash64("members")).dropDuplicates(["g"])
-    spread = many.select("g", F.explode("members").alias("node")).join(_near(comp), "node", "left").select("g", "node", F.coalesce("component", "node").alias("c"))
+    spread = many.select("g", F.explode("members").alias("node")).join(_near(comp, "2"), "node", "left").select("g", "node", F.coalesce("component", "node").alias("c"))
     rest = spread.groupBy("g").agg(F.count_distinct("c").alias("k")).where("k > 2")
     rest = c.staged(spread.join(rest, "g").select("g", "node", "c"), "open")
     if not rest.isEmpty():
