@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import os
 import re
+from string import punctuation
 
 import numpy as np
 
@@ -36,10 +37,9 @@ def encoder(path: str, end_id: int | None = 0):
         size = np.zeros(t.get_vocab_size(), np.int64)  # bytes of each token: a character of its name is one byte
         for token, i in t.get_vocab().items():
             size[i] = len(token)
-        marks = {x: np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in ".,"}
         w = Tokenizer(t.model)  # the model behind a split into lines
         w.pre_tokenizer = Split("\n", "removed")
-        cache["tokens", path] = t, size, marks, {}, w
+        cache["tokens", path] = t, size, {}, {}, w
     tokenizer, size, marks, parts, words = cache["tokens", path]
     latin = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
     end = b"" if end_id is None else int(end_id).to_bytes(4, "little")
@@ -57,13 +57,13 @@ def encoder(path: str, end_id: int | None = 0):
 
     def learn(new: set[str]) -> None:
         """Encode new parts.  Runs of letters are one pre-token each with the space before them, so the model alone
-        decides; one mark behind them is a pre-token of its own.  Parts that can't be cut off are left out."""
+        decides; marks behind them are a pre-token of their own.  Parts that can't be cut off are left out."""
         plain, mapped, other, stems = [], [], [], []
         for x in new:
             stem = x
             if not x.isalpha():
-                if x[-1:] in marks and (stem := x[:-1]).isalpha():
-                    stems.append(x)
+                if (stem := x.rstrip(punctuation)).isalpha():
+                    stems.append((x, stem))
                     if stem in parts or stem in new:
                         continue
                 elif not x or x[0].isspace() or x[-1].isspace():
@@ -87,8 +87,11 @@ def encoder(path: str, end_id: int | None = 0):
             some = other[at : at + 64]
             ids = np.array(tokenizer.encode_batch_fast([" " + " ".join(some)], add_special_tokens=False)[0].ids, "<u4")
             spread(some, ids, [len(x.encode()) + 1 for x in some])
-        for x in stems:
-            parts[x] = parts[x[:-1]] + marks[x[-1]]
+        for x, stem in stems:
+            mark = x[len(stem) :]
+            if mark not in marks:
+                marks[mark] = whole(mark)
+            parts[x] = parts[stem] + marks[mark]
 
     def encode(texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [end] * len(texts)
