@@ -3,6 +3,8 @@ exchanges and connected components."""
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import sys
 import tempfile
 import uuid
@@ -35,10 +37,18 @@ def shared_dir(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+def shared_path(spark: SparkSession, name: str) -> str:
+    """A fresh path in the shared folder; on one machine it goes when the process ends."""
+    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    if spark.sparkContext.master.startswith("local["):
+        atexit.register(shutil.rmtree, path.removeprefix("file://"), ignore_errors=True)
+    return path
+
+
 def staged(df: DataFrame, name: str, **options: str) -> DataFrame:
     """Write df as Parquet under the shared folder and read it back: cuts the lineage, survives lost executors."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/stage/{name}-{uuid.uuid4().hex}"
+    path = shared_path(spark, f"stage/{name}")
     _written.append(path)
     df.write.options(**{"compression": "zstd", **options}).parquet(path)
     return spark.read.schema(df.schema).parquet(path)

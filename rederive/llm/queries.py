@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rederive.llm.common import shared_dir, staged, table
+from rederive.llm.common import shared_path, staged, table
 
 
 def tokenizer_path() -> str:
@@ -64,7 +62,7 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rederive.llm.token_store import TokenStore
 
-    path = f"{shared_dir(spark)}/tokens-{uuid.uuid4().hex}"
+    path = shared_path(spark, "tokens")
     return TokenStore.write(table(spark, sf_dir, "documents"), path, tokenizer_path()).checksums()
 
 
