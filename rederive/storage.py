@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import json
+import shutil
 import tempfile
 import uuid
 
@@ -73,7 +74,10 @@ def private_root(spark: SparkSession) -> str:
     machine) a temporary folder that goes when the process ends."""
     shared = spark.conf.get("spark.checkpoint.dir", None)
     if shared:
-        return f"{shared.rstrip('/')}/derived-{uuid.uuid4().hex}"
+        root = f"{shared.rstrip('/')}/derived-{uuid.uuid4().hex}"
+        if spark.sparkContext.master.startswith("local["):  # one machine: nobody else will read it
+            atexit.register(shutil.rmtree, root.removeprefix("file://"), ignore_errors=True)
+        return root
     if not spark.sparkContext.master.startswith("local"):
         raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     keep = tempfile.TemporaryDirectory(prefix="derived-", ignore_cleanup_errors=True)

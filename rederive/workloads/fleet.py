@@ -9,6 +9,7 @@ from pyspark.sql.window import Window
 from rederive import policy
 from rederive.analysis import joblog, storage
 from rederive.plans.match import Segment, choose_disjoint
+from rederive.storage import private_root
 from rederive.workloads.common import table
 
 TODAY = "2001-08-01"
@@ -94,6 +95,18 @@ def storage_projection(spark: SparkSession, sf_dir: str) -> DataFrame:
     return storage.project_unreferenced(curve, "cluster")
 
 
+def joblog_self(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Jobs and stages from an event log in Spark's own format."""
+    lines = [
+        '{"Event":"SparkListenerJobStart","Job ID":0,"Submission Time":1700000000000,"Stage IDs":[0,1]}',
+        *(f'{{"Event":"SparkListenerTaskEnd","Stage ID":{s},"Task Metrics":{{"Executor Run Time":{ms},"Shuffle Write Metrics":{{"Shuffle Bytes Written":{b}}}}}}}' for s, ms, b in ((0, 40, 100), (0, 60, 50), (1, 10, 0))),
+    ]
+    path = f"{private_root(spark)}/log"
+    spark.createDataFrame([(x,) for x in lines], "value string").coalesce(1).write.text(path)
+    jobs_, stages_ = joblog.from_event_log(spark, path)
+    return jobs_.select("job_id", F.explode("stages").alias("stage_id")).join(stages_, "stage_id").groupBy("job_id").agg(F.sum("machine_ms").alias("machine_ms"), F.sum("shuffle_bytes").alias("shuffle_bytes"))
+
+
 _JOBS = "jobs as (select o_orderkey as job_id, c_nationkey as cluster, o_custkey as user_id, o_orderpriority as program, o_orderdate as submitted from orders join customer on o_custkey = c_custkey)"
 _STAGES = "stages as (select l_orderkey as job_id, row_number() over w as step, p_type as op, first(l_suppkey) over w % 10 as input_id, l_extendedprice::decimal(18,2) as machine_s, l_quantity::decimal(18,2) as elapsed_s from lineitem join part on l_partkey = p_partkey window w as (partition by l_orderkey order by l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice, l_quantity, l_discount, l_tax))"
 _HITS = f"with {_JOBS}, {_STAGES}, sigs as (select *, input_id || '>' || string_agg(op, '>') over (partition by job_id order by step) as sig from stages), hits as (select *, row_number() over (partition by cluster, sig order by submitted, job_id) > 1 as hit from sigs join jobs using (job_id))"
@@ -117,6 +130,7 @@ SQL = {
     "evict_lfu": _EVICT.format(by="uses"),
     "evict_size": _EVICT.format(by="size desc"),
     "gc_garbage": "select dataset_id from (select c_custkey as dataset_id, false as leased from customer union all select -i - 1, i % 2 = 0 from range(50) t(i)) where not leased and dataset_id not in (select o_custkey from orders)",
+    "joblog_self": "select 0::bigint as job_id, 110::bigint as machine_ms, 150::bigint as shuffle_bytes",
     "interval_best_saving": f"with recursive {_SEG}, best(p, v) as (select 0, [0::decimal(18,2)] union all select p + 1, list_append(v, greatest(v[-1], coalesce((select max(v[lo + 1] + saving) from s where hi = p + 1), 0::decimal(18,2)))) from best where p < 100) select v[-1]::double as saving from best where p = 100",
     "hit_segments": f"with {_SEG} select k, lo, hi from s where lo between 0 and 83 and hi between 1 and 84 and hi > lo",
 }
@@ -137,5 +151,6 @@ QUERIES = {
     "gc_garbage": gc_garbage,
     "interval_best_saving": interval_best_saving,
     "interval_chosen": interval_chosen,
+    "joblog_self": joblog_self,
     "hit_segments": hit_segments,
 }

@@ -76,6 +76,21 @@ def stream_extents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def stream_partials(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each arrival's partial counts are kept as an entry, and a read merges those of all arrivals: the state lies in the
+    cache, not in a state store."""
+    df, root = _source(spark, sf_dir)
+    ctx = Rederive(spark, root)
+    ctx.streams = Streams(spark, root)
+    n = arrivals.ingest(ctx, df, "arrived", root)
+    words = flow(ctx, "arrived").flat_map("explode(split(event_type, '')) as letter").agg(["letter"], n=("count", "*"))
+    for i in range(n):
+        words.run({"arrived": (i, i + 1)})
+    out = words.run({"arrived": (0, n)})
+    expect(ctx, {"combine", "reuse"})
+    return out
+
+
 def stream_late_extent(spark: SparkSession, sf_dir: str) -> DataFrame:
     df, root = _source(spark, sf_dir, again=5, watermark=None)
     good, late = arrivals.with_late(df, root)
@@ -97,6 +112,7 @@ SQL = {
     "stream_enrich": "select event_id, url from events join pages on page_id = event_id % ((select max(page_id) from pages) + 1) where event_type = 'click'",
     "stream_stream_1h": "select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts between a.ts and a.ts + interval 1 hour",
     "stream_extents": "select event_type, count(*) as n from events group by event_type",
+    "stream_partials": "select letter, count(*) as n from (select unnest(string_split(event_type, '')) as letter from events) group by letter",
     "stream_active_users": "select user_id, count(*) as clicks, floor(epoch(max(ts)))::bigint as last_click from events where event_type = 'click' group by user_id",
 }
 QUERIES = {k: globals()[k] for k in [*SQL, "stream_session", "stream_late_extent"]}
