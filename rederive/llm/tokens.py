@@ -17,7 +17,7 @@ import numpy as np
 from rederive.llm.common import big_cache
 
 #: Parts remembered by one process, and those of one more call; when full the table starts anew, which costs time but changes no result.
-TABLE = 800_000
+TABLE = 1_000_000
 
 #: Byte-level names of the bytes that aren't named by their own Latin-1 character: 256 up, in ascending order.
 _NAMES = {b: 256 + k for k, b in enumerate([*range(0x21), *range(0x7F, 0xA1), 0xAD])}
