@@ -7,8 +7,6 @@ contents of m bits collide is at most about m / 2**degree.
 
 from __future__ import annotations
 
-from functools import cache
-
 import numpy as np
 
 
@@ -48,12 +46,19 @@ def irreducible(p: int) -> bool:
     return frobenius(d) == _mod(2, p) and all(_gcd(p, frobenius(d // q) ^ 2) == 1 for q in primes)
 
 
-@cache
+#: Plain tables rather than cached functions: those don't travel to executors by value.
+_polynomials: dict[int, int] = {}
+_made: dict[int, Rabin] = {}
+
+
 def polynomial(degree: int) -> int:
     """The first irreducible polynomial of the degree above a fixed starting point."""
+    if degree in _polynomials:
+        return _polynomials[degree]
     p = (1 << degree) | (0x9E3779B97F4A7C15F39CC0605CEDC835 & ((1 << degree) - 1)) | 1
     while not irreducible(p):
         p += 2
+    _polynomials[degree] = p
     return p
 
 
@@ -61,6 +66,7 @@ class Rabin:
     def __init__(self, degree: int = 128) -> None:
         self.degree, self.p = degree, polynomial(degree)
         self.mask = (1 << degree) - 1
+        self._powers: dict[int, int] = {}
         self.table = [_mod(b << degree, self.p) for b in range(256)]
 
     def of(self, data: bytes, start: int = 1) -> int:
@@ -70,15 +76,17 @@ class Rabin:
             v = ((v << 8) & mask) ^ table[v >> shift] ^ b
         return v
 
-    @cache  # noqa: B019
     def power(self, n_bytes: int) -> int:
         """x**(8 n) modulo the polynomial."""
+        if n_bytes in self._powers:
+            return self._powers[n_bytes]
         out, base, n = 1, _mod(1 << 8, self.p), n_bytes
         while n:
             if n & 1:
                 out = _mod(_mul(out, base), self.p)
             base = _mod(_mul(base, base), self.p)
             n >>= 1
+        self._powers[n_bytes] = out
         return out
 
     def concat(self, a: int, b: int, len_b: int) -> int:
@@ -108,9 +116,10 @@ class Rabin:
         return self.of(data[n * column :], out)
 
 
-@cache
 def rabin(degree: int = 128) -> Rabin:
-    return Rabin(degree)
+    if degree not in _made:
+        _made[degree] = Rabin(degree)
+    return _made[degree]
 
 
 def hexed(v: int, degree: int = 128) -> str:
