@@ -12,8 +12,8 @@ whose members fall into one part is cut again by another hash, as often as neede
 fewer than two members adds the signatures of another seed.
 
 Equal sets are one class from the start.  Signatures travel packed by buckets.  The sets that share one are compared
-with the least of them; those that fail, and aren't by then in its component, are compared with one another, after
-a lossless filter on counts.  Only sets with a candidate are read again, and each comparison is exact.
+with the least of them; the others, where they aren't all in one component by then, are compared with one another
+across components, after a lossless filter on counts.  Only sets with a candidate are read again, and each comparison is exact.
 """
 
 from __future__ import annotations
@@ -246,9 +246,11 @@ def similar_documents(df: DataFrame, threshold: int = 80, id_col: str = "doc_id"
     links = c.staged(_links(reps, star, threshold), "links")
     comp = c.staged(c.components(links, "u", "v"), "components")
     # sets that share a signature but weren't linked through its least one: compare those of different components
-    many = groups.where("size(members) > 2").withColumn("g", F.xxhash64("members")).dropDuplicates(["g"])
+    # (the least one has met all the others, whether or not they are in its component)
+    many = groups.where("size(members) > 2").select(F.expr("array_except(members, array(array_min(members)))").alias("members"))
+    many = many.withColumn("g", F.xxhash64("members")).dropDuplicates(["g"])
     spread = many.select("g", F.explode("members").alias("node")).join(_near(comp, "2"), "node", "left").select("g", "node", F.coalesce("component", "node").alias("c"))
-    rest = spread.groupBy("g").agg(F.count_distinct("c").alias("k")).where("k > 2")
+    rest = spread.groupBy("g").agg(F.count_distinct("c").alias("k")).where("k > 1")
     rest = c.staged(spread.join(rest, "g").select("g", "node", "c"), "open")
     if not rest.isEmpty():
         more = c.staged(_links(reps, _cross(reps, rest, threshold), threshold), "links")

@@ -137,6 +137,18 @@ def test_ngram_join(spark):
     assert ngram_join.similar_documents(frame(spark, [])).count() == 0
 
 
+def test_ngram_join_compares_an_outsider_with_a_whole_component(spark):
+    """Copies of one edited word with smaller ids than the original hide it from a copy of two edits that only it is near."""
+    rng, docs = random.Random(11), []
+    for f in range(40):
+        base = [f"f{f}w{i}" for i in range(100)]
+        places = rng.sample(range(10, 90, 8), 8)
+        for k, edits in enumerate([*([p] for p in places[:6]), [], places[6:]]):
+            docs.append((100 * f + k, " ".join("new" + x if i in edits else x for i, x in enumerate(base))))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.similar_documents(frame(spark, docs).repartition(4)).collect()}
+    assert got == brute_components(docs)
+
+
 def test_signatures_cover_all_pairs_at_the_threshold():
     rng = np.random.default_rng(4)
     for n in [5, 6, 7, 9, 12, 18, 25, 40, 70, 150, 400, 1500]:
