@@ -1,7 +1,7 @@
 """A training corpus from documents, in stages; each is written as Parquet and read again as the next one's documents.
 
 1. language_id: learns on the documents it gets; those without a letter or far from every learned language go.
-2. line_dedup: runs of three lines or more that stand earlier go; documents that lose all their words by it go.
+2. line_dedup: runs of three lines or more, or of 50 words or more, that stand earlier go; documents that lose all their words by it go.
 3. ngram_join: of each group of near duplicates (five-word shingles, Jaccard 0.8) the one with the least doc_id stays.
 4. decontamination: documents that hold half of a benchmark item or more, in any order, go.
 5. packing: what is left is cut and packed into sequences of 1024 tokens; a row for each piece.
@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from rederive.llm import common
 from rederive.llm.decontaminate import without_leaks
 from rederive.llm.language_id import fit_calibrated, predict
-from rederive.llm.line_dedup import line_dedup
+from rederive.llm.line_dedup import T_WORDS, line_dedup
 from rederive.llm.ngram_join import similar_documents
 from rederive.llm.packing import pack_documents
 from rederive.llm.queries import tokenizer_path
@@ -29,7 +29,7 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = line_dedup(docs).where("n_removed = 0 or trim(both ' \t\n\r' from text) <> ''")
+    out = line_dedup(docs, words=T_WORDS).where("n_removed = 0 or trim(both ' \t\n\r' from text) <> ''")
     changed = F.col("n_removed") > 0
     columns = {"n_chars": F.when(changed, F.length("text").cast("long")).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {}
     return out.withColumns(columns).select(*docs.columns)

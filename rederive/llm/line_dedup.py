@@ -7,6 +7,9 @@ selected at two positions or more.  The fingerprints' positions are joined on th
 lines; those are compared as a whole, and all but the earliest place of each (smaller doc_id, then earlier line) are
 marked.  Marked runs that overlap or touch make up the match extended both ways to its full length.
 
+Three short lines can be less than one long line, so the guaranteed length may count words as well: runs of one and two
+lines with enough words are their own fingerprints and are compared along with the runs of three.
+
 Hot lines: fingerprints and runs are pre-aggregated before the shuffle (a count, a least place), and the joins against
 these small results are plain equi-joins, whose hot keys AQE splits.
 """
@@ -17,6 +20,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 T_LINES = 3
+#: Words from which the corpus pipeline takes a repeated run of fewer lines for a match.
+T_WORDS = 50
 
 
 def _numbered_hashes(text: str) -> str:
@@ -24,8 +29,19 @@ def _numbered_hashes(text: str) -> str:
     return f"transform(filter(split({text}, '\\n', -1), x -> trim(x) <> ''), x -> xxhash64(x))"
 
 
-def line_dedup(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Delete each counted line that belongs to a run of three lines that also stands earlier in the corpus.
+def _short_runs(df: DataFrame, id_col: str, text_col: str, words: int) -> DataFrame:
+    """_d, _i, _n, _run: the runs of _n = 1 and 2 counted lines that have so many words or more."""
+    n_words = f"transform(filter(split(`{text_col}`, '\\n', -1), x -> trim(x) <> ''), x -> size(filter(split(x, '\\\\s+'), w -> w <> '')))"
+    lines = df.select(F.col(id_col).alias("_d"), F.expr(_numbered_hashes(f"`{text_col}`")).alias("_h"), F.expr(n_words).alias("_w")).where("_d is not null and size(_h) > 0")
+    rest = "slice({0}, 2, size({0}) - 1)"
+    rows = lines.select("_d", F.posexplode(F.expr(f"arrays_zip(_h, {rest.format('_h')}, _w, {rest.format('_w')})")).alias("_i", "_z")).selectExpr("_d", "_i", "_z._h as _a", "_z.`1` as _b", "_z._w as _v", "_z.`3` as _w")
+    runs = rows.select("_d", "_i", F.expr(f"explode(array(if(_v >= {words}, struct(1 as n, xxhash64(_a, 1) as run), null), if(_v + _w >= {words}, struct(2 as n, xxhash64(_a, _b, 2) as run), null)))").alias("_x"))
+    return runs.where("_x is not null").selectExpr("_d", "_i", "_x.n as _n", "_x.run as _run")
+
+
+def line_dedup(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int | None = None) -> DataFrame:
+    """Delete each counted line that belongs to a run of three lines that also stands earlier in the corpus; with
+    `words`, also each that belongs to such a run of one or two lines with so many words or more in all.
 
     Returns df's columns with text_col replaced by the lines that stay (blank ones included), and n_lines (counted
     lines before) and n_removed.  A null text stays null, with no lines.  Rows are told apart by id_col: of
@@ -41,13 +57,15 @@ def line_dedup(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     )
     # fingerprints that were selected at two positions or more
     again = runs.select("_print", F.xxhash64("_d", "_at").alias("_p")).groupBy("_print").agg(F.min("_p").alias("_lo"), F.max("_p").alias("_hi")).where("_lo <> _hi").select("_print")
-    some = runs.join(again, "_print").select("_d", "_i", "_run")
+    some = runs.join(again, "_print").select("_d", "_i", F.lit(T_LINES).alias("_n"), "_run")
+    if words is not None:
+        some = some.union(_short_runs(df, id_col, text_col, words))
     first = some.groupBy("_run").agg(F.min(F.struct("_d", "_i")).alias("_first"), F.max(F.struct("_d", "_i")).alias("_last")).where("_first <> _last").select("_run", "_first")
-    marked = some.join(first, "_run").where("struct(_d, _i) > _first").groupBy("_d").agg(F.collect_set("_i").alias("_starts"))
+    marked = some.join(first, "_run").where("struct(_d, _i) > _first").groupBy("_d").agg(F.collect_set(F.struct("_i", "_n")).alias("_starts"))
     split = f"split(`{text_col}`, '\\n', -1)"
     counted = f"filter(transform({split}, (x, i) -> if(trim(x) <> '', i, -1)), i -> i >= 0)"
     out = df.join(marked.withColumnRenamed("_d", "_id"), F.col(id_col) == F.col("_id"), "left").withColumn("_counted", F.expr(counted))
-    gone = "array_distinct(flatten(transform(_starts, s -> slice(_counted, s + 1, 3))))"
+    gone = "array_distinct(flatten(transform(_starts, s -> slice(_counted, s._i + 1, s._n))))"
     out = out.withColumn("_gone", F.expr(gone)).withColumn("_lines", F.expr(split))
     kept = "array_join(transform(array_except(sequence(0, size(_lines) - 1), _gone), i -> _lines[i]), '\\n')"
     return out.select(

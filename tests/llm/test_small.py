@@ -185,6 +185,31 @@ def test_line_dedup(spark):
     assert line_dedup.line_dedup(frame(spark, [])).count() == 0
 
 
+def test_line_dedup_counts_words_too(spark):
+    import corpus_pipeline
+
+    rng = random.Random(6)
+    lines = [" ".join(f"v{k}x{i}" for i in range(n)) for k, n in enumerate((1, 3, 20, 24, 26, 30, 49, 50, 70))] + ["", " ", "\t", "  a\t b  "]
+    docs = [(i, "\n".join(rng.choice(lines) if rng.random() < 0.5 else f"own {i} {j}" for j in range(rng.randint(1, 8)))) for i in range(80)] + [(90, None), (91, ""), (92, lines[8] + "\n" + lines[8])]
+    seen, want = set(), {}
+    for i, t in docs:
+        ls = (t or "").split("\n")
+        at = [k for k, x in enumerate(ls) if x.strip(" ")]
+        gone = set()
+        for p in range(len(at)):
+            for n in (1, 2, 3):
+                k = tuple(ls[x] for x in at[p : p + n])
+                if len(k) == n and (n == 3 or sum(len(x.split()) for x in k) >= 50):
+                    gone |= set(at[p : p + n]) if k in seen else set()
+                    seen.add(k)
+        want[i] = (t if not gone else "\n".join(x for k, x in enumerate(ls) if k not in gone), len(at), len(gone))
+    got = {r["doc_id"]: (r["text"], r["n_lines"], r["n_removed"]) for r in line_dedup.line_dedup(frame(spark, docs).repartition(3), words=50).collect()}
+    assert got == want and any(x[2] in (1, 2) for x in want.values())
+    # the pipeline's stage takes a repeated long line for a match
+    out = corpus_pipeline.lines(spark, frame(spark, [(1, "first\n" + lines[8]), (2, "second\n" + lines[8])]), "")
+    assert {r["doc_id"]: r["text"] for r in out.collect()} == {1: "first\n" + lines[8], 2: "second"}
+
+
 def test_greedy_tiles():
     pairs = np.array([(i, i + 10) for i in range(4)] + [(i, i) for i in range(20, 26)])
     assert decontaminate.tiles(pairs, 5) == [(20, 20, 10), (0, 10, 8)]
