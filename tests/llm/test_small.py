@@ -373,6 +373,21 @@ def test_language_id(spark, sf):
     assert {r["lang_pred"] for r in language_id.predict(frame(spark, odd), none).collect()} == {"und"}
 
 
+def test_language_model_holds_all_grams(spark):
+    """Over a million n-grams in a language, nearly all of them seen once."""
+    rng = random.Random(8)
+    texts = [(" ".join("".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=20)) for _ in range(100)), "xx") for _ in range(600)]
+    want = set()
+    for w in {w for t, _ in texts for w in t.split()}:
+        want.update(language_id._grams({w: 1}, language_id.ORDER))
+    assert len(want) > 1_000_000
+    model = language_id.LanguageModel.fit(frame(spark, [*texts, ("other words", "yy")], "text string, lang string").repartition(4))
+    grams = sorted(want)
+    keys = language_id._hash(np.frombuffer("".join(grams).encode("utf-32-le"), np.uint32).reshape(-1, language_id.ORDER).astype(np.uint64))
+    at = np.minimum(np.searchsorted(model.keys[-1], keys), len(model.keys[-1]) - 1)
+    assert (model.keys[-1][at] == keys).all() and not np.isnan(model.logp[-1][at, model.langs.index("xx")]).any()
+
+
 def test_kneser_ney_probabilities_sum_to_one():
     grams = language_id._grams({"the": 5, "then": 2, "a": 3, "tea": 1}, 3)
     names = sorted(grams)
