@@ -30,13 +30,13 @@ def _numbered_hashes(text: str) -> str:
 
 
 def _short_runs(df: DataFrame, id_col: str, text_col: str, words: int) -> DataFrame:
-    """_d, _i, _n, _run: the runs of _n = 1 and 2 counted lines that have so many words or more."""
-    n_words = f"transform(filter(split(`{text_col}`, '\\n', -1), x -> trim(x) <> ''), x -> size(filter(split(x, '\\\\s+'), w -> w <> '')))"
-    lines = df.select(F.col(id_col).alias("_d"), F.expr(_numbered_hashes(f"`{text_col}`")).alias("_h"), F.expr(n_words).alias("_w")).where("_d is not null and size(_h) > 0")
-    rest = "slice({0}, 2, size({0}) - 1)"
-    rows = lines.select("_d", F.posexplode(F.expr(f"arrays_zip(_h, {rest.format('_h')}, _w, {rest.format('_w')})")).alias("_i", "_z")).selectExpr("_d", "_i", "_z._h as _a", "_z.`1` as _b", "_z._w as _v", "_z.`3` as _w")
-    runs = rows.select("_d", "_i", F.expr(f"explode(array(if(_v >= {words}, struct(1 as n, xxhash64(_a, 1) as run), null), if(_v + _w >= {words}, struct(2 as n, xxhash64(_a, _b, 2) as run), null)))").alias("_x"))
-    return runs.where("_x is not null").selectExpr("_d", "_i", "_x.n as _n", "_x.run as _run")
+    """_d, _i, _n, _run: the runs of _n = 1 and 2 counted lines that are long enough for so many words: no line has
+    more than half its characters and one.  The words themselves are only counted where a run is repeated."""
+    sizes = f"transform(filter(split(`{text_col}`, '\\n', -1), x -> trim(x) <> ''), x -> length(x))"
+    lines = df.select(F.col(id_col).alias("_d"), F.expr(_numbered_hashes(f"`{text_col}`")).alias("_h"), F.expr(sizes).alias("_c")).where("_d is not null and size(_h) > 0")
+    one = f"transform(filter(sequence(0, size(_h) - 1), i -> _c[i] >= {2 * words - 1}), i -> struct(i as _i, 1 as _n, xxhash64(_h[i], 1) as _run))"
+    two = f"transform(filter(sequence(0, size(_h) - 1), i -> i < size(_h) - 1 and _c[i] + get(_c, i + 1) >= {2 * words - 2}), i -> struct(i as _i, 2 as _n, xxhash64(_h[i], get(_h, i + 1), 2) as _run))"
+    return lines.select("_d", F.explode(F.expr(f"concat({one}, {two})")).alias("_x")).select("_d", "_x._i", "_x._n", "_x._run")
 
 
 def line_dedup(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int | None = None) -> DataFrame:
@@ -65,8 +65,12 @@ def line_dedup(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", wo
     split = f"split(`{text_col}`, '\\n', -1)"
     counted = f"filter(transform({split}, (x, i) -> if(trim(x) <> '', i, -1)), i -> i >= 0)"
     out = df.join(marked.withColumnRenamed("_d", "_id"), F.col(id_col) == F.col("_id"), "left").withColumn("_counted", F.expr(counted))
+    # copies of a run have the same words, so the count may come last
+    enough = f"s._n = {T_LINES} or aggregate(slice(_counted, s._i + 1, s._n), 0, (n, i) -> n + size(filter(split(_lines[i], '\\\\s+'), w -> w <> ''))) >= {words or 0}"
+    starts = "_starts" if words is None else f"nullif(filter(_starts, s -> {enough}), cast(array() as array<struct<_i:int,_n:int>>))"
+    out = out.withColumn("_lines", F.expr(split)).withColumn("_starts", F.expr(starts))
     gone = "array_distinct(flatten(transform(_starts, s -> slice(_counted, s._i + 1, s._n))))"
-    out = out.withColumn("_gone", F.expr(gone)).withColumn("_lines", F.expr(split))
+    out = out.withColumn("_gone", F.expr(gone))
     kept = "array_join(transform(array_except(sequence(0, size(_lines) - 1), _gone), i -> _lines[i]), '\\n')"
     return out.select(
         *(F.when(F.col("_gone").isNull(), F.col(f"`{x}`")).otherwise(F.expr(kept)).alias(x) if x == text_col else F.col(f"`{x}`") for x in df.columns),
