@@ -42,18 +42,19 @@ def cache_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.select("fp", "size", "uses", "machine_s", F.datediff(F.lit(TODAY).cast("date"), F.to_date("last")).alias("idle_s"), (F.to_date("created") >= F.lit("1995-10-01").cast("date")).alias("leased"))
 
 
-def segments(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A hit for each 20th order with lines: from its first month to its last, saving its price."""
+def segments(spark: SparkSession, sf_dir: str, every: int = 20) -> DataFrame:
+    """A hit for each order with lines, or for each 20th as the SQL of two queries has it: from its first month to its
+    last, saving its price."""
     month = lambda c: (F.year(c) - 1995) * 12 + F.month(c) - 1
-    o = table(spark, sf_dir, "orders").where("o_orderkey % 20 = 0")
+    o = table(spark, sf_dir, "orders").where(f"o_orderkey % {every} = 0")
     s = table(spark, sf_dir, "lineitem").groupBy(F.col("l_orderkey").alias("o_orderkey")).agg(F.max("l_shipdate").alias("ship"))
     x = o.join(s, "o_orderkey").select(F.col("o_orderkey").alias("k"), month("o_orderdate").alias("a"), month("ship").alias("b"), F.col("o_totalprice").cast("decimal(18,2)").alias("saving"))
     return x.select("k", F.least("a", "b").alias("lo"), (F.greatest("a", "b") + 1).alias("hi"), "saving")
 
 
-def _best(spark: SparkSession, sf_dir: str):
-    # one program's hits: what the rewriter holds in memory anyway
-    rows = segments(spark, sf_dir).collect()
+def _best(spark: SparkSession, sf_dir: str, every: int = 20):
+    # of equal stretches only the best can be chosen (of equal savings the least order): rows bounded by the stretches
+    rows = segments(spark, sf_dir, every).groupBy("lo", "hi").agg(F.max(F.struct("saving", (-F.col("k")).alias("k"))).alias("x")).selectExpr("lo", "hi", "x.saving", "-x.k as k").collect()
     return choose_disjoint([Segment(r["lo"], r["hi"], float(r["saving"]), r["k"]) for r in rows])
 
 
@@ -62,7 +63,7 @@ def interval_best_saving(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def interval_chosen(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.createDataFrame([(s.ref, s.lo, s.hi, float(s.saving)) for s in _best(spark, sf_dir)[0]], "k long, lo int, hi int, saving double")
+    return spark.createDataFrame([(s.ref, s.lo, s.hi, float(s.saving)) for s in _best(spark, sf_dir, every=1)[0]], "k long, lo int, hi int, saving double")
 
 
 def hit_segments(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,6 +3,8 @@
 import random
 from itertools import combinations
 
+from pyspark.sql import functions as F
+
 from rederive.plans.match import Segment, SegmentIndex, choose_disjoint, detect_pattern, gaps, match_segments, match_segments_bruteforce
 from rederive.policy import InsertPolicy
 
@@ -65,3 +67,16 @@ def test_insertion_thresholds_follow_pressure():
     assert p.should_place(1, 1.0) and not p.should_place(1, 0.0) and p.should_place(3, 0.0)
     assert p.should_keep(1e6, 10, 0.0) and not p.should_keep(1.0, 10**9, 1.0)
     assert not InsertPolicy(mode="finals").should_place(99, 1.0) and InsertPolicy(mode="all").should_place(0, 0.0)
+
+
+def test_chosen_intervals_are_the_best_of_all_orders(spark, sf):
+    from rederive.workloads import fleet
+
+    all_of_them = fleet.segments(spark, sf, every=1).collect()
+    best = [0.0] * 101
+    for p in range(1, 101):
+        best[p] = max([best[p - 1], *(best[r["lo"]] + float(r["saving"]) for r in all_of_them if r["hi"] == p)])
+    chosen = sorted(fleet.interval_chosen(spark, sf).collect(), key=lambda r: r["lo"])
+    assert all(a["hi"] <= b["lo"] for a, b in zip(chosen, chosen[1:]))
+    assert len(all_of_them) == spark.read.parquet(f"{sf}/orders.parquet").join(spark.read.parquet(f"{sf}/lineitem.parquet"), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").count()
+    assert abs(sum(r["saving"] for r in chosen) - best[-1]) < 0.01
