@@ -8,12 +8,15 @@ the three parts that a second hash makes of such a cell, leaving out one part ma
 without one of its parts is a signature, and any such pair shares one.
 
 Empty projections would be shared by strangers and are never sent.  The guarantee stands without them: a cell all of
-whose members fall into one part is cut again by another hash, as often as needed; and a set with more than b cells of
-fewer than two members adds the signatures of another seed.
+whose members fall into one part is cut again by another hash, as often as needed, and a signature names its cell and what
+is left of it but neither cut nor part, so sets that were cut differently often meet all the same; and a set with more
+than b cells of fewer than two members adds the signatures of another seed.  Two sets all of whose good cells have nothing
+in common have at most one member in each of these, so both go on to that seed.
 
 Equal sets are one class from the start.  Signatures travel packed by buckets.  The sets that share one are compared
-with the least of them; the others, where they aren't all in one component by then, are compared with one another
-across components, after a lossless filter on counts.  Only sets with a candidate are read again, and each comparison is exact.
+with the least of them, their leader.  Where a leader's partners then lie in several components, these are compared with
+one another in blocks; a block returns one link for two components, so rows grow with the sets and not with their pairs.
+Only sets with a candidate are read again, and each comparison is exact.
 """
 
 from __future__ import annotations
@@ -32,6 +35,8 @@ PARTS = 3
 BROADCAST_IDS = 4_000_000
 #: Members of a leader that one task compares with it.
 CHUNK = 512
+#: Members of all the sets of a block, where a leader's partners are compared with one another.
+LOAD = 1_000_000
 
 
 def _bands(top: int) -> np.ndarray:
@@ -77,7 +82,7 @@ def signatures(e: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray
         spare = np.where(k < 4, 0, 1 + k // 32)
         cells = k // 2 + spare + 1
         live, seed = (k > 0) & (size > 0), 0
-        while live.any() and seed < 64:
+        while live.any():
             on = live[doc]
             x, d = e[on], doc[on]
             use = np.where(live, cells, 0)
@@ -87,7 +92,7 @@ def signatures(e: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray
             spot = c.mix(x ^ np.uint64(tag * 0x9E3779B97F4A7C15 & (1 << 64) - 1) ^ high[d].astype(np.uint64) << np.uint64(20))
             cell = base[d] + (spot >> np.uint64(24)).astype(np.int64) % cells[d]
             owner = np.repeat(np.arange(len(size)), use)
-            name = c.mix(high[owner].astype(np.uint64) << np.uint64(32) ^ (np.arange(total) - base[owner]).astype(np.uint64) ^ np.uint64(seed << 56))
+            name = c.mix(high[owner].astype(np.uint64) << np.uint64(32) ^ (np.arange(total) - base[owner]).astype(np.uint64) ^ np.uint64((seed & 255) << 56))
             small = np.bincount(owner[np.bincount(cell, minlength=total) < 2], minlength=len(size))
             level = 0
             while len(x):
@@ -99,13 +104,11 @@ def signatures(e: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray
                 whole, members = sums.sum(1, dtype=np.uint64), count.sum(1)
                 for p in range(PARTS):
                     at = np.flatnonzero(members > count[:, p])
-                    sigs.append(c.mix(whole[at] - sums[at, p] + c.mix(name[at] + np.uint64(level * PARTS + p))))
+                    sigs.append(c.mix(whole[at] - sums[at, p] + c.mix(name[at])))
                     owners.append(owner[at])
                 again = (count.max(1) == members) & (members > 1)
                 keep = again[cell]
                 x, cell, level = x[keep], cell[keep], level + 1
-                if level > 80:
-                    break
             live = live & (small > spare)
             seed += 1
     if not sigs:
@@ -146,11 +149,11 @@ def _send(reps: DataFrame, buckets: int) -> DataFrame:
     return reps.mapInArrow(run, "bucket long, blob binary")
 
 
-_GROUP = pa.schema([("members", pa.list_(pa.int64()))])
+_PAIR = pa.schema([("u", pa.int64()), ("v", pa.int64())])
 
 
 def _meet(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
-    """Of a bucket, each set of two ids or more that share a signature, once."""
+    """Of a bucket, each set of ids that share a signature as pairs of its least id and another, each once."""
     sig, ids = [], []
     for x in t["blob"].to_pylist():
         base, gaps, hi, lo = _unpack(x)
@@ -159,43 +162,44 @@ def _meet(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
     sig, ids = np.concatenate(sig), np.concatenate(ids)
     order = np.lexsort((ids, sig))
     sig, ids = sig[order], ids[order]
-    new = np.ones(len(sig), bool)
-    new[1:] = (sig[1:] != sig[:-1]) | (ids[1:] != ids[:-1])
-    sig, ids = sig[new], ids[new]
     start = np.flatnonzero(np.append(True, sig[1:] != sig[:-1]))
-    size = np.diff(np.append(start, len(sig)))
-    start, size = start[size > 1], size[size > 1]
-    if not len(start):
-        return _GROUP.empty_table()
-    at = np.repeat(start - np.cumsum(size) + size, size) + np.arange(size.sum())
-    ids, first = ids[at], np.cumsum(size) - size
-    mark = np.add.reduceat(c.mix(ids.astype(np.uint64)), first)
-    _, one = np.unique(np.stack([mark, size.astype(np.uint64)]), axis=1, return_index=True)
-    at = np.repeat(first[one] - np.cumsum(size[one]) + size[one], size[one]) + np.arange(size[one].sum())
-    return pa.table({"members": pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size[one])]).astype(np.int32)), pa.array(ids[at]))}, schema=_GROUP)
+    least = np.repeat(ids[start], np.diff(np.append(start, len(sig))))
+    u, v = least[least < ids], ids[least < ids]
+    order = np.lexsort((v, u))
+    u, v = u[order], v[order]
+    new = np.ones(len(u), bool)
+    new[1:] = (u[1:] != u[:-1]) | (v[1:] != v[:-1])
+    return pa.table({"u": u[new], "v": v[new]}, schema=_PAIR)
 
 
-def _links(docs: DataFrame, pairs: DataFrame, threshold: int) -> DataFrame:
-    """Of the pairs u, v those whose sets are similar enough: each leader u meets its partners in chunks."""
-    pairs = pairs.join(pairs.groupBy("u").agg(F.ceil(F.count("*") / CHUNK).alias("k")), "u").select("u", "v", F.pmod(F.xxhash64("v"), "k").alias("s"))
-    pairs = c.staged(pairs, "pairs")
-    meets = pairs.select(F.col("v").alias("doc_id"), F.struct("u", "s").alias("t")).union(pairs.select(F.col("u").alias("doc_id"), F.struct("u", "s").alias("t")).distinct())
-    # the tasks that a document's set goes to
-    tasks = c.staged(meets.groupBy("doc_id").agg(F.collect_list("t").alias("t")).select("doc_id", F.col("t.u").alias("us"), F.col("t.s").alias("ss")), "tasks")
-    schema = pa.schema([("u", pa.int64()), ("s", pa.int64()), ("doc_id", pa.int64()), ("members", pa.binary())])
+def _sets_to(docs: DataFrame, meets: DataFrame, fields: list[str]) -> DataFrame:
+    """meets: doc_id and the fields (longs) of a task that its set goes to.  Rows: the fields, doc_id, members."""
+    tasks = meets.groupBy("doc_id").agg(F.collect_list(F.struct(*fields)).alias("t")).select("doc_id", *(F.col(f"t.{f}").alias(f) for f in fields))
+    tasks = c.staged(tasks, "tasks")
+    schema = pa.schema([*((f, pa.int64()) for f in fields), ("doc_id", pa.int64()), ("members", pa.binary())])
 
     def deal(batches):
         for b in batches:
             for some in c.slices([b], "text"):
                 ids = some.column("doc_id").to_pylist()
                 e, first = shingle_sets(some.column("text"))
-                for i, (us, ss) in enumerate(zip(some.column("us").to_pylist(), some.column("ss").to_pylist(), strict=True)):
+                lists = [some.column(f).to_pylist() for f in fields]
+                for i in range(len(ids)):
                     blob = e[first[i] : first[i + 1]].tobytes()
-                    for at in range(0, len(us), 256):
-                        n = len(us[at : at + 256])
-                        yield pa.RecordBatch.from_arrays([pa.array(us[at : at + 256], pa.int64()), pa.array(ss[at : at + 256], pa.int64()), pa.array([ids[i]] * n, pa.int64()), pa.array([blob] * n, pa.binary())], schema=schema)
+                    for at in range(0, len(lists[0][i]), 256):
+                        part = [x[i][at : at + 256] for x in lists]
+                        n = len(part[0])
+                        yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.int64()) for x in part), pa.array([ids[i]] * n, pa.int64()), pa.array([blob] * n, pa.binary())], schema=schema)
+
+    wanted = docs.join(_near(tasks, f"1 + {len(fields)} * size({fields[0]})"), "doc_id").select("doc_id", "text", *fields)
+    return wanted.mapInArrow(deal, ", ".join(f"{f} long" for f in fields) + ", doc_id long, members binary")
 
-    out = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+
+def _links(docs: DataFrame, pairs: DataFrame, threshold: int) -> DataFrame:
+    """Of the pairs u, v those whose sets are similar enough: each leader u meets its partners in chunks."""
+    pairs = pairs.join(pairs.groupBy("u").agg(F.ceil(F.count("*") / CHUNK).alias("k")), "u").select("u", "v", F.pmod(F.xxhash64("v"), "k").alias("s"))
+    pairs = c.staged(pairs, "pairs")
+    meets = pairs.select(F.col("v").alias("doc_id"), "u", "s").union(pairs.select(F.col("u").alias("doc_id"), "u", "s").distinct())
 
     def compare(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
         u = key[0].as_py()
@@ -210,10 +214,68 @@ def _links(docs: DataFrame, pairs: DataFrame, threshold: int) -> DataFrame:
                 both = int((mine[at] == x).sum())
                 if 100 * both >= threshold * (len(mine) + len(x) - both):
                     good.append(v)
-        return pa.table({"u": pa.array([u] * len(good), pa.int64()), "v": pa.array(good, pa.int64())}, schema=out)
-
-    wanted = docs.join(_near(tasks, "1 + 2 * size(us)"), "doc_id")
-    return wanted.select("doc_id", "text", "us", "ss").mapInArrow(deal, "u long, s long, doc_id long, members binary").groupBy("u", "s").applyInArrow(compare, "u long, v long")
+        return pa.table({"u": pa.array([u] * len(good), pa.int64()), "v": pa.array(good, pa.int64())}, schema=_PAIR)
+
+    return _sets_to(docs, meets, ["u", "s"]).groupBy("u", "s").applyInArrow(compare, "u long, v long")
+
+
+def _joints(base: list, probe: list, within: bool, threshold: int) -> list[tuple[int, int]]:
+    """Links that join different components among (id, component, members): of each probe with the base, and if
+    `within` with the other probes.  Of many links between two components only one."""
+    base = base + probe if within else base
+    if not base or not probe:
+        return []
+    n = np.array([len(x) for _, _, x in base])
+    kinds, place = np.unique(np.concatenate([x for _, _, x in base]), return_inverse=True)
+    first = np.cumsum(n) - n
+    names, comp = np.unique([x for _, x, _ in [*base, *probe]], return_inverse=True)
+    root = np.arange(len(names))
+    own, out = comp[: len(base)], []
+    for (i, _, mine), k in zip(probe, comp[len(base) :], strict=True):
+        here = np.zeros(len(kinds) + 1, bool)
+        at = np.searchsorted(kinds, mine)
+        here[at[kinds[np.minimum(at, len(kinds) - 1)] == mine]] = True
+        both = np.add.reduceat(here[place], first, dtype=np.int64)
+        others = np.flatnonzero((100 * both >= threshold * (n + len(mine) - both)) & (root[own] != root[k]))
+        for r in np.unique(root[own[others]]):
+            b = others[np.argmax(root[own[others]] == r)]
+            out.append((min(i, base[b][0]), max(i, base[b][0])))
+        if len(others):
+            root[np.isin(root, root[own[others]])] = root[k]
+    return out
+
+
+def _across(docs: DataFrame, star: DataFrame, comp: DataFrame, sizes: DataFrame, threshold: int) -> DataFrame | None:
+    """Links between components that a leader's partners fall into; None if all are in one.
+
+    The leader's largest component is dealt in blocks, what is outside it in others, each of about LOAD members, and
+    each block of the one meets each of the other; a task returns at most one link for each component it holds."""
+    nodes = star.select("u", F.col("v").alias("node")).union(star.select("u", F.col("u").alias("node")).distinct())
+    spread = nodes.join(_near(comp, "2"), "node", "left").select("u", "node", F.coalesce("component", "node").alias("c"))
+    wide = spread.groupBy("u").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("u")
+    rows = c.staged(spread.join(wide, "u").join(sizes, "node"), "open")
+    if rows.isEmpty():
+        return None
+    parts = rows.groupBy("u", "c").agg(F.sum("n").alias("w"))
+    plan = parts.groupBy("u").agg(F.max(F.struct("w", "c")).alias("x"), F.sum("w").alias("all"))
+    plan = plan.select("u", F.col("x.c").alias("main"), F.ceil(F.col("x.w") / LOAD).alias("bm"), F.ceil((F.col("all") - F.col("x.w")) / LOAD).alias("bo"))
+    dealt = rows.join(plan, "u").withColumn("h", F.xxhash64("node"))
+    many = dealt.where("c = main").select("u", "node", "c", F.lit(0).alias("kind"), F.expr("pmod(h, bm)").alias("i"), F.explode(F.expr("sequence(0L, bo - 1)")).alias("j"), F.lit(0).alias("side"))
+    few = dealt.where("c <> main").withColumn("k", F.expr("pmod(h, bo)"))
+    cross = few.select("u", "node", "c", F.lit(0).alias("kind"), F.explode(F.expr("sequence(0L, bm - 1)")).alias("i"), F.col("k").alias("j"), F.lit(1).alias("side"))
+    among = few.select("u", "node", "c", "k", F.explode(F.expr("sequence(0L, bo - 1)")).alias("m")).where("k <> m")
+    among = among.select("u", "node", "c", F.lit(1).alias("kind"), F.least("k", "m").alias("i"), F.greatest("k", "m").alias("j"), F.expr("if(k < m, 0, 1)").alias("side"))
+    meets = many.union(cross).union(among).withColumnRenamed("node", "doc_id")
+    meets = meets.select("doc_id", *(F.col(x).cast("long").alias(x) for x in ("u", "kind", "i", "j", "side", "c")))
+
+    def join(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
+        sides: tuple[list, list] = [], []
+        for side, i, k, x in sorted(zip(*(t[f].to_pylist() for f in ("side", "doc_id", "c", "members")), strict=True)):
+            sides[side].append((i, k, np.frombuffer(x, np.uint64)))
+        found = _joints(*sides, key[1].as_py() == 0 and key[2].as_py() == 0, threshold)
+        return pa.table({"u": pa.array([u for u, _ in found], pa.int64()), "v": pa.array([v for _, v in found], pa.int64())}, schema=_PAIR)
+
+    return _sets_to(docs, meets, ["u", "kind", "i", "j", "side", "c"]).groupBy("u", "kind", "i", "j").applyInArrow(join, "u long, v long")
 
 
 def similar_documents(df: DataFrame, threshold: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -241,63 +303,17 @@ def similar_documents(df: DataFrame, threshold: int = 80, id_col: str = "doc_id"
     twins = sets.where("n > 0").join(classes.where("k > 1"), ["n", "d1", "d2"]).where("doc_id <> class_id").select("doc_id")
     reps = docs.join(_near(c.staged(twins, "twins")), "doc_id", "left_anti")
     buckets = c.n_tasks(docs, 8 << 20)
-    groups = c.staged(_send(reps, buckets).groupBy("bucket").applyInArrow(_meet, "members array<long>"), "groups")
-    star = groups.select(F.expr("array_min(members)").alias("u"), F.explode("members").alias("v")).where("u < v").distinct()
+    groups = _send(reps, buckets).groupBy("bucket").applyInArrow(_meet, "u long, v long")
+    star = c.staged(groups.distinct(), "star")
     links = c.staged(_links(reps, star, threshold), "links")
     comp = c.staged(c.components(links, "u", "v"), "components")
-    # sets that share a signature but weren't linked through its least one: compare those of different components
-    # (the least one has met all the others, whether or not they are in its component)
-    many = groups.where("size(members) > 2").select(F.expr("array_except(members, array(array_min(members)))").alias("members"))
-    many = many.withColumn("g", F.xxhash64("members")).dropDuplicates(["g"])
-    spread = many.select("g", F.explode("members").alias("node")).join(_near(comp, "2"), "node", "left").select("g", "node", F.coalesce("component", "node").alias("c"))
-    rest = spread.groupBy("g").agg(F.count_distinct("c").alias("k")).where("k > 1")
-    rest = c.staged(spread.join(rest, "g").select("g", "node", "c"), "open")
-    if not rest.isEmpty():
-        more = c.staged(_links(reps, _cross(reps, rest, threshold), threshold), "links")
-        comp = c.staged(c.components(links.union(more), "u", "v"), "components")
+    # sets that share a signature have all met the least of them, but not one another: compare those that are in
+    # different components
+    sizes = classes.select(F.col("class_id").alias("node"), "n")
+    more = _across(reps, star, comp, sizes, threshold)
+    if more is not None:
+        comp = c.staged(c.components(links.union(c.staged(more, "links")), "u", "v"), "components")
     of_class = classes.join(comp, F.col("class_id") == F.col("node"), "left").select("n", "d1", "d2", "class_id", F.coalesce("component", "class_id").alias("component_id"))
     # hot classes: a row for each document, joined on the class; AQE splits what is hot
     out = sets.join(of_class, ["n", "d1", "d2"], "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("class_id", "doc_id").alias("class_id"))
-
-
-def _cross(docs: DataFrame, rest: DataFrame, threshold: int) -> DataFrame:
-    """Pairs of different components within the open groups that a lossless bound lets pass: sets that differ in at
-    most a ninth of their sizes' sum can't differ by more in the counts of any partition of their members.  Groups
-    are dealt in blocks, so no task holds a whole hot group, and a pair is only made if the bound lets it pass."""
-    slots = 128
-    schema = pa.schema([("node", pa.int64()), ("n", pa.int64()), ("counts", pa.binary())])
-
-    def sketch(batches):
-        for b in batches:
-            for some in c.slices([b], "text"):
-                e, first = shingle_sets(some.column("text"))
-                doc = np.repeat(np.arange(some.num_rows), np.diff(first))
-                counts = np.bincount(doc * slots + (c.mix(e ^ np.uint64(77)) >> np.uint64(57)).astype(np.int64), minlength=some.num_rows * slots).astype(np.int32).reshape(-1, slots)
-                yield pa.RecordBatch.from_arrays([some.column("doc_id"), pa.array(np.diff(first)), pa.array([x.tobytes() for x in counts], pa.binary())], schema=schema)
-
-    nodes = rest.select(F.col("node").alias("doc_id")).distinct()
-    known = c.staged(docs.join(_near(nodes), "doc_id", "left_semi").select("doc_id", "text").mapInArrow(sketch, "node long, n long, counts binary"), "sketches")
-    size = rest.groupBy("g").agg(F.ceil(F.count("*") / 1024).alias("b"))
-    dealt = rest.join(size, "g").withColumn("i", F.pmod(F.xxhash64("node"), "b")).withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("b") - 1)))
-    dealt = dealt.select("g", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "node", "c", (F.col("i") == F.least("i", "j")).alias("left")).join(known, "node")
-    out = pa.schema([("u", pa.int64()), ("v", pa.int64())])
-
-    def pairs(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
-        node, comp, n, left = (t[k].to_numpy(zero_copy_only=False) for k in ("node", "c", "n", "left"))
-        counts = np.array([np.frombuffer(x, np.int32) for x in t["counts"].to_pylist()])
-        same = key[1].as_py() == key[2].as_py()
-        a = np.flatnonzero(left)
-        b = a if same else np.flatnonzero(~left)
-        us, vs = [], []
-        for i in a:
-            k = b[(comp[b] != comp[i]) & (100 * np.minimum(n[b], n[i]) >= threshold * np.maximum(n[b], n[i]))]
-            if same:
-                k = k[node[k] > node[i]]
-            if len(k):
-                k = k[(100 + threshold) * np.abs(counts[k] - counts[i]).sum(1) <= (100 - threshold) * (n[k] + n[i])]
-                us += [min(node[i], x) for x in node[k]]
-                vs += [max(node[i], x) for x in node[k]]
-        return pa.table({"u": pa.array(us, pa.int64()), "v": pa.array(vs, pa.int64())}, schema=out)
-
-    return dealt.groupBy("g", "x", "y").applyInArrow(pairs, "u long, v long").distinct()
