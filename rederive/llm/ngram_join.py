@@ -81,7 +81,8 @@ def signatures(e: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray
         k = 2 * high // 9
         spare = np.where(k < 4, 0, 1 + k // 32)
         cells = k // 2 + spare + 1
-        live, seed = (k > 0) & (size > 0), 0
+        # sets of fewer than four members have no others that are similar enough, only equal ones
+        live, seed = (k > 0) & (size > 3), 0
         while live.any():
             on = live[doc]
             x, d = e[on], doc[on]
