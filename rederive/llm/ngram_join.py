@@ -247,12 +247,12 @@ def _joints(base: list, probe: list, within: bool, threshold: int) -> list[tuple
 
 
 def _across(docs: DataFrame, star: DataFrame, comp: DataFrame, sizes: DataFrame, threshold: int) -> DataFrame | None:
-    """Links between components that a leader's partners fall into; None if all are in one.
+    """Links between components that a leader's partners fall into; None if all are in one.  The leader itself has met
+    all of them.
 
     The leader's largest component is dealt in blocks, what is outside it in others, each of about LOAD members, and
     each block of the one meets each of the other; a task returns at most one link for each component it holds."""
-    nodes = star.select("u", F.col("v").alias("node")).union(star.select("u", F.col("u").alias("node")).distinct())
-    spread = nodes.join(_near(comp, "2"), "node", "left").select("u", "node", F.coalesce("component", "node").alias("c"))
+    spread = star.withColumnRenamed("v", "node").join(_near(comp, "2"), "node", "left").select("u", "node", F.coalesce("component", "node").alias("c"))
     wide = spread.groupBy("u").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("u")
     rows = c.staged(spread.join(wide, "u").join(sizes, "node"), "open")
     if rows.isEmpty():
