@@ -4,6 +4,9 @@ exchanges and connected components."""
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
+import gc
 import shutil
 import sys
 import tempfile
@@ -132,6 +135,9 @@ def big_cache(owner: str) -> dict:
     cache = process_cache()
     if cache.get("owner") != owner:
         cache["owner"], cache["big"] = owner, {}
+        gc.collect()
+        with contextlib.suppress(OSError, AttributeError):  # only the GNU library can give freed memory back
+            ctypes.CDLL(None).malloc_trim(0)
     return cache["big"]
 
 

@@ -81,6 +81,7 @@ class _Index:
         order = np.argsort(seed, kind="stable")
         self.seed, self.item, self.pos = seed[order], item[order], pos[order]
         self.ids, self.size, self.m = ids, np.diff(first), m
+        self.words, self.first = h, first[:-1]
         self.sieve = np.zeros(1 << 20, bool)
         self.sieve[(self.seed >> np.uint64(44)).astype(np.int64)] = True
 
@@ -102,6 +103,10 @@ class _Index:
         n = (hi - lo)[inside]
         hit, row, lo = np.repeat(hit[inside], n), np.repeat(row[inside], n), np.repeat(lo[inside], n)
         at = lo + np.arange(len(lo)) - np.repeat(np.cumsum(n) - n, n)
+        same = np.ones(len(at), bool)  # rolling hashes only propose: the words themselves are compared
+        for k in range(self.m):
+            same &= h[hit + k] == self.words[self.first[self.item[at]] + self.pos[at] + k]
+        hit, row, at = hit[same], row[same], at[same]
         found: dict[tuple[int, int], list[int]] = defaultdict(list)
         key = row * len(self.ids) + self.item[at]
         order = np.argsort(key, kind="stable")

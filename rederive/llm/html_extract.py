@@ -30,7 +30,7 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 RAW = frozenset("script style textarea title noscript template iframe svg math object select".split())
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html li main menu nav ol option p pre section summary table tbody td tfoot th thead title tr ul".split())
 #: Elements whose text is never content, whatever the model says.
-NEVER = frozenset("head script style noscript template iframe svg math object select textarea button input form nav".split())
+NEVER = frozenset("head script style noscript template iframe svg math object select textarea button input".split())
 #: What an opening tag closes among the open elements above it, and where the search ends.
 CLOSES = {"li": ({"li"}, {"ul", "ol", "menu"}), "dt": ({"dt", "dd"}, {"dl"}), "dd": ({"dt", "dd"}, {"dl"}), "tr": ({"tr", "td", "th"}, {"table"}), "td": ({"td", "th"}, {"tr", "table"}), "th": ({"td", "th"}, {"tr", "table"}), "option": ({"option"}, {"select"})}
 _P_ENDS = BLOCK - {"body", "html", "head", "caption", "tbody", "td", "tfoot", "th", "thead", "tr", "option", "title"}
@@ -344,6 +344,8 @@ def sample_page(rng: random.Random) -> str:
     page = "".join([*top, main, *tail, footer() if rng.random() < 0.85 else ""])
     if rng.random() < 0.3:
         page = f'<div class="{rng.choice(["wrapper", "page", "container", "site"])}" data-y=1>{page}</div>'
+    if rng.random() < 0.1:  # some sites wrap all of a page, or its middle, in one form
+        page = f'<form action="/p" id="{rng.choice(["form1", "aspnetForm", "main", "page"])}" data-y=1>{page}</form>'
     head = f"<head><title>{sentence(2, 6)}</title><style>p{{margin:0}}</style><script>var a='<p>'</script></head>"
     return f"<!DOCTYPE html><html>{head}<body>{page}</body></html>"
 

@@ -3,11 +3,13 @@
 The byte-level pre-tokenizer never joins what stands before a single space to what follows it, if neither side of
 that space is white space: a text may be cut there and its parts encoded one by one, each with its leading space.
 The ids of a part depend on nothing else, so a table of parts gives the very ids of the whole text.  Texts with any
-other arrangement of white space around a space are encoded whole.
+other arrangement of white space around a space are encoded whole, and so are texts that hold the string of an added
+token and all texts of a tokenizer of another make.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
 from string import punctuation
@@ -33,14 +35,17 @@ def encoder(path: str, end_id: int | None = 0):
         from tokenizers.pre_tokenizers import Split
 
         t = Tokenizer.from_file(path)
-        t.encode_special_tokens = True  # their strings in a text are ordinary text
+        added = [x.content for x in t.get_added_tokens_decoder().values()]
+        make = json.loads(t.to_str())
+        pre = make.get("pre_tokenizer") or {}
+        known = pre.get("type") == "ByteLevel" and not pre.get("add_prefix_space") and pre.get("use_regex", True) and not make.get("normalizer") and make["model"]["type"] == "BPE" and not make["model"].get("ignore_merges")
         size = np.zeros(t.get_vocab_size(), np.int64)  # bytes of each token: a character of its name is one byte
         for token, i in t.get_vocab().items():
             size[i] = len(token)
         w = Tokenizer(t.model)  # the model behind a split into lines
         w.pre_tokenizer = Split("\n", "removed")
-        cache["tokens", path] = t, size, {}, {}, w
-    tokenizer, size, marks, parts, words = cache["tokens", path]
+        cache["tokens", path] = t, size, {}, {}, w, added, known
+    tokenizer, size, marks, parts, words, added, known = cache["tokens", path]
     latin = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
     end = b"" if end_id is None else int(end_id).to_bytes(4, "little")
 
@@ -102,7 +107,7 @@ def encoder(path: str, end_id: int | None = 0):
             if not text:
                 continue
             first, *rest = text.split(" ")
-            if not first or first[-1].isspace() or not rest:
+            if not first or first[-1].isspace() or not rest or not known or any(x in text for x in added):
                 out[i] = whole(text) + end
                 continue
             ids = list(map(get, rest))

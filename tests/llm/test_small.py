@@ -210,6 +210,39 @@ def test_line_dedup_counts_words_too(spark):
     assert {r["doc_id"]: r["text"] for r in out.collect()} == {1: "first\n" + lines[8], 2: "second"}
 
 
+def test_line_dedup_lets_other_columns_have_any_names(spark):
+    names = ["_id", "_starts", "_counted", "_gone", "_lines", "_d", "_t", "_row", "_h", "a.b"]
+    docs = [(1, "a\nb\nc\nd"), (2, "x\na\nb\nc"), (3, None), (4, "")]
+    df = frame(spark, docs).select("*", *(F.concat(F.lit(x), F.col("doc_id").cast("string")).alias(x) for x in names))
+    rows = {r["doc_id"]: r for r in line_dedup.line_dedup(df).collect()}
+    assert all(rows[i][x] == f"{x}{i}" for i in range(1, 5) for x in names)
+    assert [rows[i]["text"] for i in range(1, 5)] == ["a\nb\nc\nd", "x", None, ""]
+    with pytest.raises(ValueError):
+        line_dedup.line_dedup(df.withColumn("n_lines", F.lit(1)))
+
+
+def test_decontamination_compares_words_behind_the_seeds(spark, monkeypatch):
+    monkeypatch.setattr(common, "mix", lambda x: x & np.uint64(0xFF))  # rolling hashes that nearly all collide
+    index = decontaminate._Index([1], ["one two three four five six seven eight nine ten"], 5)
+    index.words, own = np.arange(10, dtype=np.uint64) + np.uint64(1000), decontaminate.plain_words
+    monkeypatch.setattr(decontaminate, "plain_words", lambda t: (np.arange(10, dtype=np.uint64) + np.uint64(2000), np.array([0, 10])))
+    index.seed, index.item, index.pos = common.rolling(np.arange(10, dtype=np.uint64) + np.uint64(2000), 5), np.zeros(6, int), np.arange(6)
+    index.sieve[:] = True
+    assert index.leaks(None, 0.5) == [] and own is not None
+
+
+def test_a_form_around_a_page_keeps_its_article(spark):
+    trees = html_extract.train()
+    prose = "".join(f"<p>This is paragraph {i} of a long story, and it goes on for a good while, with words and more words.</p>" for i in range(6))
+    page = f'<html><body><form id="aspnetForm" action="/p"><nav><ul><li><a href="/a">Home</a></li><li><a href="/b">More</a></li></ul></nav><article><h1>A story</h1>{prose}</article><footer><p>Copyright 2020.</p></footer></form></body></html>'
+    text = html_extract.extract(trees, [page])[0]
+    assert "paragraph 0" in text and "paragraph 5" in text and "Home" not in text and "Copyright" not in text
+
+
+def test_words_are_letters_alone():
+    assert language_id.words("½ ② ² 12 x² a½b _ Ünï ᾳ") == ["x", "a", "b", "ünï", "ᾳ"]
+
+
 def test_greedy_tiles():
     pairs = np.array([(i, i + 10) for i in range(4)] + [(i, i) for i in range(20, 26)])
     assert decontaminate.tiles(pairs, 5) == [(20, 20, 10), (0, 10, 8)]
@@ -243,7 +276,6 @@ def test_tokens_equal_whole_texts():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(tokenizer_path())
-    t.encode_special_tokens = True
     rng = random.Random(1)
     alphabet = [" ", " ", "\n", "\t", "a", "B", "é", "1", "’", "'", "s", ".", ",", "<|endoftext|>", "中", "🙂", "\r\n", "don't", " ", "word", "Über", "ſ", "ª"]
     texts = ["".join(rng.choice(alphabet) for _ in range(rng.randint(0, 25))) for _ in range(3000)] + [None, "", " ", "  a", "a  b", "x" * 5000]
@@ -361,7 +393,7 @@ def test_language_id(spark, sf):
     got = language_id.predict(docs.where("doc_id % 5 = 0"), model)
     share = got.agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int"))).first()[0]
     assert share > 0.97 and got.where("rejected").count() == 0
-    odd = [(1, None), (2, ""), (3, "123 !!"), (4, "the of and"), (5, "the of and"), (6, "zqxj " * 30)]
+    odd = [(1, None), (2, ""), (3, "123 !! ½ ② ²"), (4, "the of and"), (5, "the of and"), (6, "zqxj " * 30)]
     rows = {r["doc_id"]: r for r in language_id.predict(frame(spark, odd).withColumn("lang", F.lit("zz")), model).collect()}
     assert all(rows[i]["lang_pred"] == "und" and rows[i]["score"] == 0 and rows[i]["rejected"] for i in (1, 2, 3))
     assert rows[4]["lang_pred"] == "en" and rows[4]["score"] == rows[5]["score"] and rows[6]["rejected"]
