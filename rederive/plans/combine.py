@@ -71,25 +71,47 @@ def merge_groups_hash(parts: list[DataFrame], keys: list[str], merge: list[str])
     return both.groupBy(*[f"`{k}`" for k in keys]).agg(*exprs) if keys else both.agg(*exprs)
 
 
+#: Merges of two states' columns a and b, either of which may be missing.
+_TWO = {
+    "sum": "case when a.`{c}` is null then b.`{c}` when b.`{c}` is null then a.`{c}` else a.`{c}` + b.`{c}` end",
+    "min": "least(a.`{c}`, b.`{c}`)",
+    "max": "greatest(a.`{c}`, b.`{c}`)",
+    "bool_and": "coalesce(a.`{c}` and b.`{c}`, a.`{c}`, b.`{c}`)",
+    "bool_or": "coalesce(a.`{c}` or b.`{c}`, a.`{c}`, b.`{c}`)",
+    "bit_xor": "coalesce(a.`{c}` ^ b.`{c}`, a.`{c}`, b.`{c}`)",
+}
+
+
+def merges_sorted(n: Node) -> bool:
+    """Whether a state's parts can be merged by joining them on their keys."""
+    return bool(n["keys"]) and all(m.split("(", 1)[0] in _TWO for m in n["merge"])
+
+
 def merge_groups_sorted(parts: list[DataFrame], keys: list[str], merge: list[str]) -> DataFrame:
     """Merge group states that lie sorted by key: pairwise full outer merge joins, one group of each side at a time."""
     cols = [m.rsplit(" as ", 1)[1].strip("`") for m in merge]
-    two = {"sum": "case when a.`{c}` is null then b.`{c}` when b.`{c}` is null then a.`{c}` else a.`{c}` + b.`{c}` end", "min": "least(a.`{c}`, b.`{c}`)", "max": "greatest(a.`{c}`, b.`{c}`)", "bool_and": "coalesce(a.`{c}` and b.`{c}`, a.`{c}`, b.`{c}`)", "bool_or": "coalesce(a.`{c}` or b.`{c}`, a.`{c}`, b.`{c}`)", "bit_xor": "coalesce(a.`{c}` ^ b.`{c}`, a.`{c}`, b.`{c}`)"}
     how = [m.split("(", 1)[0] for m in merge]
-    if not keys or any(h not in two for h in how):
+    if not keys or any(h not in _TWO for h in how):
         return merge_groups_hash(parts, keys, merge)
 
-    def pair(a: DataFrame, b: DataFrame) -> DataFrame:
+    def meet(a: DataFrame, b: DataFrame, same) -> DataFrame:
         a, b = a.alias("a"), b.alias("b").hint("merge")
-        on = reduce(lambda x, y: x & y, [F.col(f"a.`{k}`").eqNullSafe(F.col(f"b.`{k}`")) for k in keys])
-        return a.join(b, on, "full_outer").select(*(F.coalesce(f"a.`{k}`", f"b.`{k}`").alias(k) for k in keys), *(F.expr(two[h].format(c=c)).alias(c) for h, c in zip(how, cols, strict=True)))
+        on = reduce(lambda x, y: x & y, [same(F.col(f"a.`{k}`"), F.col(f"b.`{k}`")) for k in keys])
+        return a.join(b, on, "full_outer").select(*(F.coalesce(f"a.`{k}`", f"b.`{k}`").alias(k) for k in keys), *(F.expr(_TWO[h].format(c=c)).alias(c) for h, c in zip(how, cols, strict=True)))
+
+    def pair(a: DataFrame, b: DataFrame) -> DataFrame:
+        # a null-safe join would hash other expressions than the buckets do: groups with a null among their keys go apart
+        full = " and ".join(f"`{k}` is not null" for k in keys)
+        plain = meet(a.where(full), b.where(full), lambda x, y: x == y)
+        return plain.unionByName(meet(a.where(f"not ({full})"), b.where(f"not ({full})"), lambda x, y: x.eqNullSafe(y)))
 
     return reduce(pair, parts)
 
 
 def pick_group_merge(layouts: list[dict | None]):
-    """Streaming by merge join if every part lies sorted by its key, else by hashing."""
-    return merge_groups_sorted if layouts and all(x and x.get("sorted") for x in layouts) else merge_groups_hash
+    """By merge joins if a part lies sorted in buckets by its key (the others are dealt alike: a join asks for that, so
+    the stored part isn't shuffled), else by hashing."""
+    return merge_groups_sorted if any(x and x.get("sorted") for x in layouts) else merge_groups_hash
 
 
 def merge_sorted(parts: list[DataFrame], keys: list[str]) -> DataFrame:
@@ -101,74 +123,77 @@ def merge_sorted(parts: list[DataFrame], keys: list[str]) -> DataFrame:
 
 #: Operators of one row, or of one row and fixed other inputs: the parts' results just follow each other.
 HOMOMORPHIC = {"where", "select", "explode", "sample", "group", "repartition"}
+#: Joins whose result follows from the parts' by concatenation when one side (0 left, 1 right) grows.
+_CONCAT = {0: ("inner", "left", "left_semi", "left_anti", "cross"), 1: ("inner", "right", "cross")}
 
 
 def _concat(parts: list[DataFrame]) -> DataFrame:
     return reduce(lambda a, b: a.unionByName(b), parts)
 
 
-def combine(n: Node, parts: list[DataFrame], layouts: list[dict | None] | None = None) -> DataFrame | None:
+def grows_by_concat(n: Node, side: int) -> bool:
+    """Joins whose result over a growing side is the concatenation, the other side being fixed."""
+    if n.op == "join":
+        return n["how"] in _CONCAT[side]
+    return n.op == "range_join" or (n.op == "asof_join" and side == 0)
+
+
+def grows_by_rule(n: Node, side: int) -> bool:
+    """Joins that need more than concatenation when a side grows: what found no partner must be looked at again."""
+    if n.op != "join" or grows_by_concat(n, side):
+        return False
+    return bool(n.get("marks")) or (side == 1 and n["how"] in ("left_semi", "left_anti"))
+
+
+def combine_join(n: Node, parts: list[DataFrame], side: int) -> DataFrame:
+    """A join over a side that grew, from its results over the parts, the other side being the same for each."""
+    if grows_by_concat(n, side):
+        return _concat(parts)
+    if n["how"] == "left_anti":  # a row stays if no part held a partner; equal rows stay or go together
+        return reduce(lambda a, b: a.intersectAll(b), parts)
+    if n["how"] == "left_semi":  # a row is there if some part held a partner
+        return reduce(lambda a, b: a.unionByName(b.exceptAll(a)), parts)
+    alone = "_r is null" if side else "_l is null"  # rows of the other side without a partner, in every part
+    lonely = reduce(lambda a, b: a.intersectAll(b), [x.where(alone) for x in parts])
+    return _concat([*(x.where(f"not ({alone})") for x in parts), lonely])
+
+
+def combine_window(n: Node, parts: list[DataFrame]) -> DataFrame:
+    """Windows over keys: rows whose key lies in one part stay, those of other keys are computed again from the parts'
+    own rows, which the results still hold."""
+    keys, made = list(n["by"]), names(n["exprs"])
+    both = _concat([x.withColumn("_part", F.lit(i)) for i, x in enumerate(parts)])
+    spread = both.groupBy(*keys).agg(F.min("_part").alias("_lo"), F.max("_part").alias("_hi")).where("_lo < _hi").drop("_lo", "_hi").alias("t")
+    on = reduce(lambda x, y: x & y, [F.col(f"b.`{k}`").eqNullSafe(F.col(f"t.`{k}`")) for k in keys])
+    stay = both.alias("b").join(spread, on, "left_anti").drop("_part")
+    again = both.alias("b").join(spread, on, "left_semi").drop("_part", *made).selectExpr("*", *n["exprs"])
+    return stay.unionByName(again)
+
+
+def combine(n: Node, parts: list[DataFrame], layouts: list[dict | None] | None = None, side: int = 0) -> DataFrame | None:
     """The result of n over the whole from its results over the parts, in order; None if no rule holds.  The rules hold
-    for one input that is cut into parts, all others being the same for each part."""
+    for one input that is cut into parts, all others being the same for each part; side: that input's place."""
     if n.op in HOMOMORPHIC or (n.op == "apply" and n["homomorphic"]):
         return _concat(parts)
+    if n.op in ("join", "range_join", "asof_join"):
+        return combine_join(n, parts, side)
+    if n.op == "window" and n.get("by"):
+        return combine_window(n, parts)
     if n.op == "state":
         return pick_group_merge(layouts or [])(parts, names(n["keys"]), list(n["merge"]))
     if n.op == "distinct":
         return _concat(parts).distinct()
     if n.op == "sort":
         return merge_sorted(parts, list(n["keys"]))
-    if n.op == "top":
+    if n.op in ("top", "take"):
         return _concat(parts).orderBy(*orders(n["keys"])).limit(n["k"])
     if n.op == "union":
         return _concat(parts)
     return None
 
 
-def grows_left_only(n: Node) -> bool:
-    """Joins whose result over a growing left side is the concatenation, the right side being fixed."""
-    return n.op == "join" and n["how"] in ("inner", "left", "left_semi", "left_anti", "cross")
-
-
-def join_both_grow(old: DataFrame, left: DataFrame, left_new: DataFrame, right: DataFrame, right_new: DataFrame, on: list[str]) -> DataFrame:
-    """An inner join over both sides grown, from the old result: only what one of the new parts takes part in."""
-    return old.unionByName(left_new.join(right, on)).unionByName(left.join(right_new, on)).unionByName(left_new.join(right_new, on))
-
-
-def outer_right_grows(old: DataFrame, left: DataFrame, right_new: DataFrame, on: list[str], right_cols: list[str], matched: str) -> DataFrame:
-    """A left outer join over a grown right side: rows without a match (`matched` is null) are tried again, and rows
-    with one gain the new matches."""
-    gained = left.join(right_new, on)
-    empty = old.where(F.col(matched).isNull())
-    still = empty.join(right_new.select(*on).distinct(), on, "left_anti")
-    return old.where(F.col(matched).isNotNull()).unionByName(still).unionByName(gained.select(*old.columns))
-
-
-def semi_right_grows(old: DataFrame, missing: DataFrame, right_new: DataFrame, on: list[str]) -> tuple[DataFrame, DataFrame]:
-    """A semi join and the rows that it left out, over a grown right side."""
-    return old.unionByName(missing.join(right_new, on, "left_semi")), missing.join(right_new, on, "left_anti")
-
-
-def anti_right_grows(old: DataFrame, right_new: DataFrame, on: list[str]) -> DataFrame:
-    return old.join(right_new, on, "left_anti")
-
-
 def touched(old: DataFrame, whole: DataFrame, new: DataFrame, keys: list[str], again) -> DataFrame:
     """A per-key result (a window, an opaque reducer) over a grown input: keys of the new rows are computed again by
     `again` from all their rows, the others stay."""
     changed = new.select(*keys).distinct()
     return old.join(changed, keys, "left_anti").unionByName(again(whole.join(changed, keys, "left_semi")))
-
-
-def counts_state(df: DataFrame) -> DataFrame:
-    """A bag as distinct rows with counts."""
-    return df.groupBy(*df.columns).agg(F.count("*").alias("_n"))
-
-
-def bag_operation(left: DataFrame, right: DataFrame, kind: str) -> DataFrame:
-    """Intersect all or except all from the counts of both sides, which, unlike the results, can be merged."""
-    cols = [x for x in left.columns if x != "_n"]
-    both = left.withColumnRenamed("_n", "_l").withColumn("_r", F.lit(0)).unionByName(right.withColumnRenamed("_n", "_r").withColumn("_l", F.lit(0)))
-    n = both.groupBy(*cols).agg(F.sum("_l").alias("_l"), F.sum("_r").alias("_r"))
-    keep = F.least("_l", "_r") if kind == "intersect" else F.greatest(F.lit(0), F.col("_l") - F.col("_r"))
-    return n.withColumn("_k", keep).where("_k > 0").select(*cols, F.explode(F.sequence(F.lit(1), F.col("_k").cast("int")))).select(*cols)

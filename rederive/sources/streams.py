@@ -16,12 +16,28 @@ from rederive.storage import Files
 
 
 
+def _hashable(f: T.StructField) -> list:
+    """What fixes a column's value for hashing: the hash functions pass over nulls and take both zeros for one."""
+    c = F.col(f"`{f.name}`")
+    if isinstance(f.dataType, T.ArrayType | T.MapType | T.StructType):
+        return [F.to_json(F.struct(c.alias("v")), {"ignoreNullFields": "false"})]
+    if isinstance(f.dataType, T.FloatType | T.DoubleType):
+        return [c.isNull(), c, F.when(c == 0, c.cast("string"))]
+    if isinstance(f.dataType, T.NullType):
+        return [c.isNull()]
+    return [c.isNull(), c]
+
+
+EMPTY = {"n": 0, "x": 0, "s": 0, "x2": 0, "s2": 0}
+
+
 def row_digests(df: DataFrame, by: str) -> DataFrame:
-    """For each extent: rows, and order-free digests of the rows' 64-bit hashes; one pass, partly summed before the
-    shuffle.  Digests of disjoint sets of rows add up, so an extent that grows needs only its new rows read."""
-    cols = [c for c in df.columns if c != by]
-    h = df.select(by, F.xxhash64(*(f"`{c}`" for c in cols)).alias("h"))
-    return h.groupBy(by).agg(F.count("*").alias("n"), F.expr("bit_xor(h)").alias("x"), F.sum(F.col("h").cast("decimal(38,0)")).alias("s"))
+    """For each extent: rows, and order-free digests of two 64-bit hashes of each row; one pass, partly summed before
+    the shuffle.  Digests of disjoint sets of rows add up, so an extent that grows needs only its new rows read."""
+    parts = [x for f in df.schema if f.name != by for x in _hashable(f)]
+    h = df.select(by, F.xxhash64(F.lit(1), *parts).alias("h"), F.xxhash64(F.lit(2), *parts[::-1]).alias("g"))
+    exact = lambda c: F.sum(F.col(c).cast("decimal(38,0)"))
+    return h.groupBy(by).agg(F.count("*").alias("n"), F.expr("bit_xor(h)").alias("x"), exact("h").alias("s"), F.expr("bit_xor(g)").alias("x2"), exact("g").alias("s2"))
 
 
 class Streams:
@@ -48,7 +64,7 @@ class Streams:
         return self._last[name]
 
     def _fp(self, schema: str, d: dict) -> str:
-        return hexed(rabin().of(f"{schema}|{d['n']}|{d['x']}|{d['s']}".encode()))
+        return hexed(rabin().of(f"{schema}|{d['n']}|{d['x']}|{d['s']}|{d['x2']}|{d['s2']}".encode()))
 
     def _extents(self, name: str, df: DataFrame, by: str, base: int) -> list[dict]:
         """Write df's rows, an extent for each value of the ordinal `by`, and fingerprint them."""
@@ -57,32 +73,35 @@ class Streams:
         df.hint("rebalance", by).write.partitionBy(by).option("compression", "zstd").parquet(path)
         schema = T.StructType([f for f in df.schema if f.name != by])
         back = self.spark.read.schema(T.StructType([*schema, T.StructField(by, T.IntegerType())])).parquet(path)
-        got = {r[by]: {"n": r["n"], "x": r["x"], "s": int(r["s"])} for r in row_digests(back, by).collect()}
+        got = {r[by]: {k: int(r[k]) for k in EMPTY} for r in row_digests(back, by).collect()}
         out = []
         for k in range(max(got, default=-1) + 1):
-            d = got.get(k, {"n": 0, "x": 0, "s": 0})
+            d = got.get(k, EMPTY)
             where = f"{path}/{by}={k}"
             out.append({"no": base + k, "paths": [where] if d["n"] else [], "digest": d, "fp": self._fp(schema.json(), d), "bytes": self.files.size(where) if d["n"] else 0, "added": time.time()})
         return out
 
-    def create(self, name: str, df: DataFrame, extent: str) -> dict:
+    def create(self, name: str, df: DataFrame, extent: str, tag: str | None = None) -> dict:
         """A stream from rows; extent: SQL for the ordinal (0 up) of a row's extent.  Ordinals without rows become empty
-        extents."""
+        extents.  tag: as for ``append``."""
         df = df.withColumn("_extent", F.expr(extent).cast("int"))
         schema = T.StructType([f for f in df.schema if f.name != "_extent"])
-        return self._save(name, {"name": name, "schema": schema.json(), "extents": self._extents(name, df, "_extent", 0)})
+        return self._save(name, {"name": name, "schema": schema.json(), "extents": self._extents(name, df, "_extent", 0), "tags": [tag] if tag is not None else []})
 
-    def append(self, name: str, df: DataFrame, into_last: bool = False) -> dict:
-        """Add an extent; or rows to the last one, as a new version of it (its old files stay)."""
+    def append(self, name: str, df: DataFrame, into_last: bool = False, tag: str | None = None) -> dict:
+        """Add an extent; or rows to the last one, as a new version of it (its old files stay).  tag: a name for this
+        append; it is kept in the manifest along with the extent, so an append that is tried again adds nothing."""
         old = self.manifest(name)
+        if tag is not None and tag in old.get("tags", []):
+            return old
         df = df.select(*(f.name for f in T.StructType.fromJson(json.loads(old["schema"])))).withColumn("_extent", F.lit(0))
-        new = self._extents(name, df, "_extent", len(old["extents"])) or [{"no": len(old["extents"]), "paths": [], "digest": {"n": 0, "x": 0, "s": 0}, "fp": self._fp(old["schema"], {"n": 0, "x": 0, "s": 0}), "bytes": 0, "added": time.time()}]
+        new = self._extents(name, df, "_extent", len(old["extents"])) or [{"no": len(old["extents"]), "paths": [], "digest": EMPTY, "fp": self._fp(old["schema"], EMPTY), "bytes": 0, "added": time.time()}]
         extents = list(old["extents"])
         if into_last and extents:
             a, b = extents.pop(), new[0]
-            d = {"n": a["digest"]["n"] + b["digest"]["n"], "x": a["digest"]["x"] ^ b["digest"]["x"], "s": a["digest"]["s"] + b["digest"]["s"]}
+            d = {k: v ^ b["digest"][k] if k[0] == "x" else v + b["digest"][k] for k, v in a["digest"].items()}
             new = [{**b, "no": a["no"], "paths": a["paths"] + b["paths"], "digest": d, "fp": self._fp(old["schema"], d), "bytes": a["bytes"] + b["bytes"]}]
-        return self._save(name, {"name": name, "schema": old["schema"], "extents": extents + new})
+        return self._save(name, {"name": name, "schema": old["schema"], "extents": extents + new, "tags": [*old.get("tags", []), *([tag] if tag is not None else [])]})
 
     def schema(self, name: str) -> T.StructType:
         return T.StructType.fromJson(json.loads(self.manifest(name)["schema"]))

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import json
 import uuid
 
 import pandas as pd
@@ -13,10 +12,12 @@ from rederive.service import Rederive
 from rederive.storage import Files
 
 
-def daily_files(spark: SparkSession, events: DataFrame, root: str, days: int = 30, again: int | None = None) -> str:
-    """One Parquet file a day, in order of arrival; again: a day that is delivered twice.  Event times as timestamps."""
+def daily_files(spark: SparkSession, events: DataFrame, root: str, days: int | None = None, again: int | None = None) -> str:
+    """One Parquet file a day for all days (or the first `days`), in order of arrival; again: a day that is delivered
+    twice.  Event times as timestamps."""
     path = f"{root}/arrivals"
     e = events.select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date")).alias("day"))
+    days = days or (e.agg(F.max("day")).first()[0] or 0) + 1
     for d in [*range(days), *([again] if again is not None else [])]:
         e.where(F.col("day") == d).drop("day").coalesce(1).write.mode("append").parquet(path)
     return path
@@ -63,20 +64,19 @@ def sessions(df: DataFrame, gap: str) -> DataFrame:
 
 
 def ingest(ctx: Rederive, df: DataFrame, stream: str, root: str) -> int:
-    """Each micro-batch becomes an extent of a stream; the batch's number keeps a repeated batch from counting twice."""
-    marks = f"{root}/ingested-{stream}"
+    """Each micro-batch becomes an extent of a stream, once: the batch's number is committed with the extent, in one
+    manifest, so a batch that is run again after a crash is either there as a whole or added as a whole."""
+    run = uuid.uuid4().hex
 
     def each(batch: DataFrame, no: int) -> None:
-        if not ctx.files.create(f"{marks}/{no}", json.dumps({"at": no})):
-            return
         try:
             ctx.streams.manifest(stream)
         except KeyError:
-            ctx.streams.create(stream, batch, "0")
+            ctx.streams.create(stream, batch, "0", tag=f"{run}/{no}")
             return
-        ctx.streams.append(stream, batch)
+        ctx.streams.append(stream, batch, tag=f"{run}/{no}")
 
-    q = df.writeStream.foreachBatch(each).option("checkpointLocation", f"{root}/check-{uuid.uuid4().hex}").trigger(availableNow=True).start()
+    q = df.writeStream.foreachBatch(each).option("checkpointLocation", f"{root}/check-{run}").trigger(availableNow=True).start()
     q.awaitTermination()
     return ctx.streams.count(stream)
 

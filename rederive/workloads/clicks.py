@@ -52,11 +52,11 @@ def _window_flow(ctx: Rederive) -> Flow:
     return flow(ctx, "events").select("event_type", "cast(value as decimal(18,2)) as v").agg(["event_type"], n=("count", "*"), total=("sum", "v")).select("event_type", "n", "cast(total as double) as total")
 
 
-def sliding_7d(spark: SparkSession, sf_dir: str, column: str = "n", windows: int = 6) -> DataFrame:
+def sliding_7d(spark: SparkSession, sf_dir: str, column: str = "n") -> DataFrame:
     """Seven-day windows; each day's partial is kept once and met by up to seven windows."""
     ctx = context(spark, sf_dir, "events")
     out = None
-    for i in range(windows):
+    for i in range(ctx.streams.count("events") - 6):
         row = _window_flow(ctx).select("event_type", column).run({"events": (i, i + 7)}, per_extent=True).selectExpr(f"{i} as start_day", "*")
         out = row if out is None else out.unionByName(row)
     expect(ctx, {"combine", "reuse", "compute"})
@@ -64,13 +64,17 @@ def sliding_7d(spark: SparkSession, sf_dir: str, column: str = "n", windows: int
 
 
 def weekly_from_daily_prep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A week's report over daily extracts that another program made."""
+    """Reports on weeks over daily extracts that another program made."""
     ctx = context(spark, sf_dir, "events")
     prep = flow(ctx, "events").where("value > 0").select("event_type", "user_id", "cast(value as decimal(18,2)) as v")
-    for d in range(7):
-        prep.run({"events": (d, d + 1)})
-    out = prep.agg(["event_type"], n=("count", "*"), biggest=("max", "v")).select("event_type", "n", "cast(biggest as double) as biggest").run({"events": (0, 7)})
-    expect(ctx, {"combine", "reuse"})
+    days = ctx.streams.count("events")
+    for d in range(days):
+        prep.run({"events": (d, d + 1)}, per_extent=False)
+    report, out = prep.agg(["event_type"], n=("count", "*"), biggest=("max", "v")), None
+    for d in range(0, days, 7):
+        row = report.select(f"{d // 7} as week", "event_type", "n", "cast(biggest as double) as biggest").run({"events": (d, min(days, d + 7))}, per_extent=False)
+        expect(ctx, {"combine", "reuse"})
+        out = row if out is None else out.unionByName(row)
     return out
 
 
@@ -103,16 +107,14 @@ def filter_map_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def orders_lines_both_grow(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Orders and lines of the first 40 months from those of the first 30: only joins with a new part are run."""
-    from rederive.plans.combine import join_both_grow
-
+    """Lines of each customer as months of orders and of lines arrive together: only pairs with a new part are joined."""
     ctx = context(spark, sf_dir, "orders", "lineitem")
-    s = ctx.streams
-    lines = lambda lo, hi: s.read("lineitem", lo, hi).selectExpr("l_orderkey as k", "l_partkey", "l_linenumber")
-    orders = lambda lo, hi: s.read("orders", lo, hi).selectExpr("o_orderkey as k", "o_custkey")
-    old = ctx.run(flow(ctx, "lineitem").select("l_orderkey as k", "l_partkey", "l_linenumber").join(flow(ctx, "orders").select("o_orderkey as k", "o_custkey"), ("k",)).node, {"lineitem": (0, 30), "orders": (0, 30)})
-    both = join_both_grow(old, lines(0, 30), lines(30, 40), orders(0, 30), orders(30, 40), ["k"])
-    return both.groupBy("o_custkey").agg({"*": "count"}).withColumnRenamed("count(1)", "n")
+    lines = flow(ctx, "lineitem").select("l_orderkey as k", "l_partkey", "l_linenumber")
+    f = lines.join(flow(ctx, "orders").select("o_orderkey as k", "o_custkey"), ("k",)).agg(["o_custkey"], n=("count", "*"))
+    f.run({x: (0, ctx.streams.count(x) - 10) for x in ("orders", "lineitem")})
+    out = f.run()
+    expect(ctx, {"combine", "reuse", "compute"})
+    return out
 
 
 def scan_extent_range(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -143,17 +145,17 @@ def append_last_extent(spark: SparkSession, sf_dir: str) -> DataFrame:
 _CLICKS = "select (props->>'$.k')::int as phrase, event_id % ((select max(page_id) from pages) + 1) as page_id from events where event_type = 'click' and ts < date '2024-01-01' + {d}"
 _REL = "select phrase, host, n, rank from (select *, row_number() over (partition by phrase order by n desc, host)::int as rank from (select phrase, regexp_extract(url, '^https?://([^/?#]+)', 1) as host, count(*)::bigint as n from (" + _CLICKS + ") join pages using (page_id) group by all)) where rank <= 5"
 _DAYS = "(select distinct cast(ts as date) as d, user_id from events where event_type = 'click')"
-_W7 = "select s::int as start_day, event_type, {c} from range(6) r(s) join events on datediff('day', date '2024-01-01', cast(ts as date)) between s and s + 6 group by all"
+_W7 = "select s::int as start_day, event_type, {c} from range(24) r(s) join events on datediff('day', date '2024-01-01', cast(ts as date)) between s and s + 6 group by all"
 SQL = {
     **{f"click_relevance{x}": _REL.format(d=d) for x, d in (("", 30), ("_day3", 3), ("_day4", 4), ("_day5", 5))},
     "active_users_3d": f"select cast(day as date) as day, count(distinct user_id)::bigint as users from (select unnest(generate_series(date '2024-01-01', date '2024-01-30', interval 1 day)) as day) join {_DAYS} on d between day - interval 2 day and day group by day",
     "sliding_7d_counts": _W7.format(c="count(*)::bigint as n"),
     "sliding_7d_sum": _W7.format(c="sum(value::decimal(18,2))::double as total"),
-    "weekly_from_daily_prep": "select event_type, count(*)::bigint as n, max(value) as biggest from events where value > 0 and ts < date '2024-01-08' group by event_type",
+    "weekly_from_daily_prep": "select (datediff('day', date '2024-01-01', ts::date) // 7)::int as week, event_type, count(*)::bigint as n, max(value) as biggest from events where value > 0 group by all",
     "multi_version_counts": "select event_type, count(*)::bigint as n from events where ts < date '2024-01-21' or ts >= date '2024-01-26' group by event_type",
     "single_version_counts": "select event_type, count(*)::bigint as n from events where ts < date '2024-01-21' or ts >= date '2024-01-26' group by event_type",
     "filter_map_segments": "select l_orderkey, l_linenumber, l_partkey, (l_extendedprice::decimal(18,2) * (1 - l_discount::decimal(18,2)))::double as price from lineitem where l_discount > 0.05",
-    "orders_lines_both_grow": "select o_custkey, count(*)::bigint as n from orders join lineitem on l_orderkey = o_orderkey where (year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1 < 40 and (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 < 40 group by 1",
+    "orders_lines_both_grow": "select o_custkey, count(*)::bigint as n from orders join lineitem on l_orderkey = o_orderkey group by 1",
     "scan_extent_range": "select event_id, user_id, event_type from events where ts >= date '2024-01-04' and ts < date '2024-01-07'",
     "append_last_extent": "select event_id, event_type from events where ts < date '2024-01-03' and (event_id % 2 = 0 or ts >= date '2024-01-02')",
 }

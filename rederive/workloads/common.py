@@ -19,6 +19,7 @@ EXTENTS = {
     "lineitem": ("lineitem", "greatest(0, (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1)"),
     "part": ("part", "0"),
     "pages": ("pages", "0"),
+    "customer": ("customer", "0"),
 }
 
 

@@ -42,19 +42,18 @@ def cache_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.select("fp", "size", "uses", "machine_s", F.datediff(F.lit(TODAY).cast("date"), F.to_date("last")).alias("idle_s"), (F.to_date("created") >= F.lit("1995-10-01").cast("date")).alias("leased"))
 
 
-def segments(spark: SparkSession, sf_dir: str, every: int = 20) -> DataFrame:
-    """A hit for each order with lines, or for each 20th as the SQL of two queries has it: from its first month to its
-    last, saving its price."""
+def segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A hit for each order with lines: from its first month to its last, saving its price."""
     month = lambda c: (F.year(c) - 1995) * 12 + F.month(c) - 1
-    o = table(spark, sf_dir, "orders").where(f"o_orderkey % {every} = 0")
+    o = table(spark, sf_dir, "orders")
     s = table(spark, sf_dir, "lineitem").groupBy(F.col("l_orderkey").alias("o_orderkey")).agg(F.max("l_shipdate").alias("ship"))
     x = o.join(s, "o_orderkey").select(F.col("o_orderkey").alias("k"), month("o_orderdate").alias("a"), month("ship").alias("b"), F.col("o_totalprice").cast("decimal(18,2)").alias("saving"))
     return x.select("k", F.least("a", "b").alias("lo"), (F.greatest("a", "b") + 1).alias("hi"), "saving")
 
 
-def _best(spark: SparkSession, sf_dir: str, every: int = 20):
+def _best(spark: SparkSession, sf_dir: str):
     # of equal stretches only the best can be chosen (of equal savings the least order): rows bounded by the stretches
-    rows = segments(spark, sf_dir, every).groupBy("lo", "hi").agg(F.max(F.struct("saving", (-F.col("k")).alias("k"))).alias("x")).selectExpr("lo", "hi", "x.saving", "-x.k as k").collect()
+    rows = segments(spark, sf_dir).groupBy("lo", "hi").agg(F.max(F.struct("saving", (-F.col("k")).alias("k"))).alias("x")).selectExpr("lo", "hi", "x.saving", "-x.k as k").collect()
     return choose_disjoint([Segment(r["lo"], r["hi"], float(r["saving"]), r["k"]) for r in rows])
 
 
@@ -63,7 +62,7 @@ def interval_best_saving(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def interval_chosen(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.createDataFrame([(s.ref, s.lo, s.hi, float(s.saving)) for s in _best(spark, sf_dir, every=1)[0]], "k long, lo int, hi int, saving double")
+    return spark.createDataFrame([(s.ref, s.lo, s.hi, float(s.saving)) for s in _best(spark, sf_dir)[0]], "k long, lo int, hi int, saving double")
 
 
 def hit_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -114,7 +113,7 @@ _HITS = f"with {_JOBS}, {_STAGES}, sigs as (select *, input_id || '>' || string_
 _SAVED = "select cluster, coalesce(sum(machine_s) filter (where hit), 0)::double as saved_s, sum(machine_s)::double as all_s from hits group by cluster"
 _ENTRIES = f"with lines as (select l_orderkey, count(*) as n from lineitem group by 1), e as (select o_custkey as fp, (1 + coalesce(sum(n), 0))::bigint as size, count(*)::bigint as uses, sum(o_totalprice::decimal(18,2))::double as machine_s, datediff('day', max(o_orderdate)::date, date '{TODAY}')::int as idle_s, min(o_orderdate)::date >= date '1995-10-01' as leased from orders left join lines on l_orderkey = o_orderkey group by 1), r as (select *, case when uses * machine_s > 0 then size::double * idle_s / (uses * machine_s) else 'inf'::double end as ratio from e)"
 _EVICT = _ENTRIES + ", x as (select *, sum(size) over (order by {by}, fp rows unbounded preceding) - size as before from r where not leased) select fp, size from x where before < 0.1 * (select sum(size) from e)"
-_SEG = "s as (select o_orderkey as k, least((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1, (year(ship) - 1995) * 12 + month(ship) - 1)::int as lo, (greatest((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1, (year(ship) - 1995) * 12 + month(ship) - 1) + 1)::int as hi, o_totalprice::decimal(18,2) as saving from orders join (select l_orderkey, max(l_shipdate) as ship from lineitem group by 1) on l_orderkey = o_orderkey where o_orderkey % 20 = 0)"
+_SEG = "s as (select o_orderkey as k, least((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1, (year(ship) - 1995) * 12 + month(ship) - 1)::int as lo, (greatest((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1, (year(ship) - 1995) * 12 + month(ship) - 1) + 1)::int as hi, o_totalprice::decimal(18,2) as saving from orders join (select l_orderkey, max(l_shipdate) as ship from lineitem group by 1) on l_orderkey = o_orderkey)"
 _WRITES = "w as (select o_custkey, o_orderpriority, o_orderdate, o_orderkey, o_orderdate::date as day, o_totalprice::decimal(18,2) as size, c_nationkey as cluster from orders join customer on o_custkey = c_custkey)"
 SQL = {
     "fleet_job_hit_share": _HITS + " select cluster, count(*)::bigint as jobs, count(*) filter (where hit)::bigint as hit_jobs, round(hit_jobs / jobs, 6) as share from (select cluster, job_id, bool_or(hit) as hit from hits group by all) group by cluster",

@@ -3,19 +3,19 @@
 from __future__ import annotations
 
 import re
-import tempfile
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from rederive.frontend import Frontend
 from rederive.functions import udf as user
 from rederive.operators import joins, layout
-from rederive.plans.combine import bag_operation, counts_state, merge_groups_hash, merge_groups_sorted, merge_sorted, outer_right_grows, touched
+from rederive.plans.combine import merge_groups_sorted, merge_sorted
+from rederive.plans.compile import positions
+from rederive.policy import InsertPolicy
 from rederive.service import Rederive
-from rederive.sources.streams import fingerprint_files
+from rederive.sources.streams import Streams, fingerprint_files
 from rederive.storage import private_root
 from rederive.workloads.common import context, expect, flow, table
 
@@ -48,9 +48,6 @@ SAME = {
     "agg_bool": "select event_type, bool_and(value > 0) as all_positive, bool_or(value > 90) as some_large, bit_xor(user_id) as x from events group by event_type",
     "agg_percentile": "select event_type, round(median(value), 6) as med from events group by event_type",
     "agg_filtered": "select l_returnflag, count(*) filter (where l_discount > 0.05) as n, count(*) as all_n from lineitem group by l_returnflag",
-    "agg_cube": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by cube (l_returnflag, l_linestatus)",
-    "agg_rollup": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by rollup (l_returnflag, l_linestatus)",
-    "agg_grouping_sets": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by grouping sets ((l_returnflag), (l_linestatus), ())",
     "agg_distinct_users": "select event_type, count(distinct user_id) as users from events group by event_type",
     "win_rank_orders": "select o_orderkey, rank() over (partition by o_custkey order by o_totalprice desc, o_orderkey) as r, dense_rank() over (partition by o_custkey order by o_orderdate) as d from orders",
     "win_ntile": "select o_orderkey, ntile(4) over (partition by o_custkey order by o_orderkey) as q, round(percent_rank() over (partition by o_custkey order by o_orderkey), 6) as p, round(cume_dist() over (partition by o_custkey order by o_orderkey), 6) as c from orders",
@@ -61,7 +58,6 @@ SAME = {
     "win_share_of_total": "select o_orderkey, round(o_totalprice / sum(o_totalprice) over (partition by o_custkey), 9) as share from orders",
     "topk_orders": "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 25",
     "limit_offset": "select o_orderkey from orders order by o_orderkey limit 20 offset 40",
-    "sort_with_rank": "select o_orderkey, row_number() over (order by o_totalprice, o_orderkey) as pos from orders",
     "set_union_all": "select n_nationkey as k from nation union all select r_regionkey from region",
     "set_union": "select l_returnflag as x from lineitem union select o_orderstatus from orders",
     "set_intersect": "select l_partkey as k from lineitem intersect select p_partkey from part where p_size < 10",
@@ -69,7 +65,6 @@ SAME = {
     "fn_math_price": "select l_orderkey, l_linenumber, l_partkey, round(sqrt(l_extendedprice), 6) as r, floor(l_extendedprice) as f, ceil(l_extendedprice) as c, round(ln(l_extendedprice), 6) as l, abs(l_discount - 0.05) as a, greatest(l_tax, l_discount) as g, sign(l_discount - 0.05) as s from lineitem",
     "fn_string_parts": "select p_partkey, upper(p_name) as u, lower(p_brand) as l, length(p_name) as n, substring(p_name, 1, 5) as head, replace(p_name, 'a', 'b') as r, reverse(p_brand) as v, lpad(p_brand, 12, '*') as p, levenshtein(p_brand, p_type) as d, trim(p_type) as t from part",
     "values_small": "select * from (values (1, 'a'), (2, 'b'), (3, null)) as t(k, v)",
-    "text_lines_docs": "select count(*) as n, sum(n_chars) as chars from documents",
     "agg_pricing_summary": "select l_returnflag, l_linestatus, cast(sum(cast(l_quantity as decimal(18,2))) as double) as sum_qty, cast(sum(cast(l_extendedprice as decimal(18,2)) * (1 - cast(l_discount as decimal(18,2)))) as double) as sum_disc, count(*) as n from lineitem where l_shipdate <= timestamp '2000-09-02 00:00:00' group by l_returnflag, l_linestatus",
 }
 #: name -> (Spark's SQL, the oracle's).
@@ -79,7 +74,6 @@ PAIRS = {
     "agg_stats_merge": ("select l_returnflag, round(var_samp(l_quantity), 6) as v, round(stddev_samp(l_quantity), 6) as s, round(corr(l_quantity, l_discount), 6) as c from lineitem group by l_returnflag",) * 2,
     "agg_collect_sets": ("select event_type, concat_ws(',', sort_array(collect_set(user_id % 10))) as users from events group by event_type", "select event_type, array_to_string(list_sort(list(distinct user_id % 10)), ',') as users from events group by event_type"),
     "agg_argmax": ("select o_custkey, max_by(o_orderkey, struct(o_totalprice, o_orderkey)) as best from orders group by o_custkey", "select o_custkey, arg_max(o_orderkey, (o_totalprice, o_orderkey)) as best from orders group by o_custkey"),
-    "agg_pivot_types": ("select * from (select date(ts) as day, event_type, event_id from events) pivot (count(event_id) for event_type in ('click' as click, 'view' as view, 'purchase' as purchase))", "select cast(ts as date) as day, nullif(count(*) filter (where event_type = 'click'), 0) as click, nullif(count(*) filter (where event_type = 'view'), 0) as view, nullif(count(*) filter (where event_type = 'purchase'), 0) as purchase from events group by 1"),
     "group_event_values": ("select event_type, concat_ws(',', slice(array_sort(collect_list(event_id)), 1, 5)) as first5 from events group by event_type", "select event_type, array_to_string(list_sort(list(event_id))[1:5], ',') as first5 from events group by event_type"),
     "win_range_3d": ("select day, user_id, count(*) over (partition by user_id order by datediff(day, date'2024-01-01') range between 2 preceding and current row) as n from (select distinct date(ts) as day, user_id from events)", "select day, user_id, count(*) over (partition by user_id order by datediff('day', date '2024-01-01', day) range between 2 preceding and current row) as n from (select distinct ts::date as day, user_id from events)"),
     "set_intersect_all": ("select l_partkey as k from lineitem intersect all select l_suppkey from lineitem",) * 2,
@@ -95,6 +89,7 @@ PAIRS = {
     "fn_map_event_counts": ("select user_id, explode(map_filter(map_from_entries(collect_list(struct(event_type, n))), (k, v) -> v > 1)) as (event_type, n) from (select user_id, event_type, count(*) as n from events group by user_id, event_type) group by user_id", "select user_id, event_type, count(*) as n from events group by all having count(*) > 1"),
     "fn_json_props": ("select event_id, cast(get_json_object(props, '$.k') as int) as k, from_json(props, 'k int').k as k2, variant_get(parse_json(props), '$.k', 'int') as k3 from events", "select event_id, (props->>'$.k')::int as k, k as k2, k as k3 from events"),
     "fn_struct_flatten": ("select s.a as a, s.b.c as c from (select named_struct('a', n_name, 'b', named_struct('c', n_regionkey)) as s from nation)", "select n_name as a, n_regionkey as c from nation"),
+    "text_lines_docs": ("select count(*) as n, sum(size(split(text, '\n'))) as lines, sum(n_chars) as chars from documents", "select count(*) as n, sum(len(string_split(text, chr(10))))::bigint as lines, sum(n_chars)::bigint as chars from documents"),
     "udtf_tokens": ("select doc_id, count(*) as n from documents lateral view explode(split(text, ' ')) as w group by doc_id", "select doc_id, len(string_split(text, ' '))::bigint as n from documents"),
 }
 
@@ -158,13 +153,14 @@ def full_word_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def join_aligned_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Stored groups in six buckets and an increment dealt alike: merged with one shuffle, that of the increment."""
-    root = private_root(spark)
-    o = table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey")
-    old = o.where("o_orderkey % 5 <> 0").groupBy("o_custkey").agg(F.count("*").alias("n"))
-    stored = layout.write_layout(old, root, ["o_custkey"], 6)
-    new = layout.align_to_layout(o.where("o_orderkey % 5 = 0"), ["o_custkey"], 6).groupBy("o_custkey").agg(F.count("*").alias("n"))
-    return merge_groups_hash([stored, new], ["o_custkey"], ["sum(`n`) as `n`"])
+    """Stored groups in six buckets and an increment dealt alike: only the increment is shuffled."""
+    ctx = context(spark, sf_dir, "orders", buckets=6)
+    f = flow(ctx, "orders").agg(["o_custkey"], n=("count", "*"))
+    n = ctx.streams.count("orders")
+    f.run({"orders": (0, n - 9)})
+    out = f.run({"orders": (0, n)})
+    expect(ctx, {"combine", "reuse", "compute"})
+    return out
 
 
 def agg_sorted(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -176,36 +172,172 @@ def agg_sorted(spark: SparkSession, sf_dir: str) -> DataFrame:
 def sort_merge_months(spark: SparkSession, sf_dir: str) -> DataFrame:
     o = table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice")
     parts = [o.where(f"o_orderkey % 4 = {i}").orderBy("o_totalprice", "o_orderkey") for i in range(4)]
-    ordered = merge_sorted(parts, ["o_totalprice", "o_orderkey"])
-    return ordered.withColumn("pos", F.row_number().over(Window.orderBy("o_totalprice", "o_orderkey"))).select("o_orderkey", "pos")
+    return positions(merge_sorted(parts, ["o_totalprice", "o_orderkey"]), ["o_totalprice", "o_orderkey"], "pos").select("o_orderkey", "pos")
+
+
+def sort_with_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return positions(table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice"), ["o_totalprice", "o_orderkey"], "pos").select("o_orderkey", "pos")
+
+
+def _grown(ctx: Rederive, f, stream: str, more: tuple[str, ...] = ()) -> DataFrame:
+    """f over all but the last tenth of a stream's extents and then over all of it, from what the first run kept."""
+    n = ctx.streams.count(stream)
+    others = {x: (0, ctx.streams.count(x)) for x in f.node.inputs() if x != stream and x not in more}
+    cut = {x: (0, ctx.streams.count(x) - ctx.streams.count(x) // 10) for x in more}
+    keep = [f.node, *f.node.kids]
+    ctx.run(f.node, {**others, **cut, stream: (0, n - n // 10)}, place=keep)
+    out = ctx.run(f.node, place=keep)
+    expect(ctx, {"combine", "reuse"})
+    return out
 
 
 def outer_join_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("k"))
-    o = table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k"), "o_orderkey")
-    first, new = o.where("o_orderkey % 3 <> 0"), o.where("o_orderkey % 3 = 0")
-    return outer_right_grows(c.join(first, "k", "left"), c, new, ["k"], ["o_orderkey"], "o_orderkey")
+    """Customers with their orders as months of orders arrive: customers without any are looked at again."""
+    ctx = context(spark, sf_dir, "customer", "orders")
+    f = flow(ctx, "customer").select("c_custkey as k").join(flow(ctx, "orders").select("o_custkey as k", "o_orderkey"), ("k",), "left")
+    return _grown(ctx, f, "orders")
+
+
+def full_join_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ctx = context(spark, sf_dir, "customer", "orders")
+    f = flow(ctx, "customer").where("c_custkey % 3 <> 0").select("c_custkey as k", "c_name").join(flow(ctx, "orders").select("o_custkey as k", "o_orderkey"), ("k",), "full")
+    return _grown(ctx, f, "orders")
+
+
+def semi_join_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ctx = context(spark, sf_dir, "customer", "orders")
+    f = flow(ctx, "customer").select("c_custkey as k").join(flow(ctx, "orders").where("o_totalprice > 300000").select("o_custkey as k"), ("k",), "left_semi")
+    return _grown(ctx, f, "orders")
+
+
+def anti_join_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ctx = context(spark, sf_dir, "customer", "orders")
+    f = flow(ctx, "customer").select("c_custkey as k").join(flow(ctx, "orders").where("o_totalprice > 100000").select("o_custkey as k"), ("k",), "left_anti")
+    return _grown(ctx, f, "orders")
+
+
+def group_join_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each customer with the number of its orders: the groups of orders merge, then meet the customers."""
+    ctx = context(spark, sf_dir, "customer", "orders")
+    f = flow(ctx, "customer").select("c_custkey as o_custkey").group_join(flow(ctx, "orders"), ["o_custkey"], n=("count", "*"))
+    return _grown(ctx, f, "orders")
+
+
+def _cubed(how: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        ctx = context(spark, sf_dir, "lineitem")
+        keys, f = ["l_returnflag", "l_linestatus"], flow(ctx, "lineitem")
+        f = f.grouping_sets([keys[:1], keys[1:], []], n=("count", "*")) if how == "sets" else getattr(f, how)(keys, n=("count", "*"))
+        return _grown(ctx, f, "lineitem")
+
+    return run
+
+
+def agg_pivot_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ctx = context(spark, sf_dir, "events")
+    f = flow(ctx, "events").select("to_date(ts) as day", "event_type").pivot(["day"], "event_type", ["click", "view", "purchase"], ("count", "*"))
+    return _grown(ctx, f, "events")
+
+
+def set_intersect_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ctx = context(spark, sf_dir, "lineitem")
+    li = flow(ctx, "lineitem")
+    return _grown(ctx, li.select("l_partkey as k").intersect(li.select("l_suppkey as k")), "lineitem")
+
+
+def reduce_touched(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An opaque reducer over customers' orders: only customers with new orders are reduced again."""
+    ctx = context(spark, sf_dir, "orders")
+    f = flow(ctx, "orders").select("o_custkey", "o_orderkey").reduce(["o_custkey"], widest_gap, "o_custkey long, gap long")
+    n = ctx.streams.count("orders")
+    f.run({"orders": (0, n - 3)})
+    out = f.run()
+    expect(ctx, {"touched", "reuse"})
+    return out
+
+
+def widest_gap(pdf: pd.DataFrame) -> pd.DataFrame:
+    k = sorted(pdf["o_orderkey"])
+    return pd.DataFrame({"o_custkey": [pdf["o_custkey"].iloc[0]], "gap": [max((b - a for a, b in zip(k, k[1:], strict=False)), default=0)]})
+
+
+def null_swap_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two streams whose rows hold the same values in other columns, nulls in between: neither answers for the other."""
+    ctx = context(spark, sf_dir, "events")
+    ev = table(spark, sf_dir, "events").where("user_id is not null")
+    none, out = "cast(null as bigint)", None
+    for name, x, y in (("x_null", none, "user_id"), ("y_null", "user_id", none)):
+        own = Streams(spark, private_root(spark))
+        own.create(name, ev.selectExpr(f"{x} as x", f"{y} as y"), "0")
+        ctx.streams = own
+        row = flow(ctx, name).agg([], sx=("sum", "x"), sy=("sum", "y")).select(f"'{name}' as stream", "sx", "sy").run()
+        if ctx.last.reused():
+            raise AssertionError("other contents must not be a hit")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def udf_same_name(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Functions of one name and other code through the front end."""
+    front, out = Frontend(Rederive(spark)), None
+    for times in (2, 3):
+        scale = F.udf(lambda x, times=times: x * times, "bigint")
+        row = front.run(table(spark, sf_dir, "part").select("p_partkey", scale("p_partkey").alias("t")))
+        if front.hits:
+            raise AssertionError("other code must not be a hit")
+        out = row if out is None else out.union(row)
+    return out
+
+
+def policy_adaptive(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Without free space a prefix is kept once it was asked for often enough, not before."""
+    ctx = context(spark, sf_dir, "events", insert=InsertPolicy(theta_lookups=2, theta_benefit=0), capacity=1)
+    f = flow(ctx, "events").agg(["event_type"], n=("count", "*"))
+    n, kept = ctx.streams.count("events"), []
+    flow(ctx, "events").select("event_id").run({"events": (0, 1)})  # fills what space there is
+    for i in range(5):
+        out = f.run({"events": (0, n - 4 + i)})
+        kept.append(any(e["op"] == "state" for e in ctx.entries()))
+    if kept[0] or not kept[-1]:
+        raise AssertionError(f"kept after each request: {kept}")
+    expect(ctx, {"combine", "reuse"})
+    return out
+
+
+def policy_two_clients(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two drivers of one service: what one asked for and stored counts for the other."""
+    a = context(spark, sf_dir, "events")
+    b = context(spark, sf_dir, "events", root=a.root)
+    f = lambda ctx: flow(ctx, "events").agg(["event_type"], n=("count", "*"))
+    n = a.streams.count("events")
+    f(a).run({"events": (0, n - 2)})
+    out = f(b).run({"events": (0, n)})
+    if b.lookups[b.program(f(b).node)] < 2:
+        raise AssertionError("the other client's requests must count")
+    expect(b, {"combine", "reuse", "compute"})
+    return out
 
 
 def window_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    o = table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey")
-    rank = lambda d: d.withColumn("r", F.row_number().over(Window.partitionBy("o_custkey").orderBy("o_orderkey")))
-    old, new = o.where("o_orderkey % 50 <> 0"), o.where("o_orderkey % 50 = 0")
-    return touched(rank(old), o, new, ["o_custkey"], rank)
+    """Ranks within customers as months arrive: only customers with new orders are ranked again."""
+    ctx = context(spark, sf_dir, "orders")
+    f = flow(ctx, "orders").select("o_custkey", "o_orderkey").window("row_number() over (partition by o_custkey order by o_orderkey) as r", by=["o_custkey"])
+    return _grown(ctx, f, "orders")
 
 
 def bag_intersect_grows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    li = table(spark, sf_dir, "lineitem")
-    left, more, right = li.where("l_orderkey % 2 = 0").select(F.col("l_partkey").alias("k")), li.where("l_orderkey % 2 = 1").select(F.col("l_partkey").alias("k")), li.select(F.col("l_suppkey").alias("k"))
-    merged = counts_state(left).unionByName(counts_state(more)).groupBy("k").agg(F.sum("_n").alias("_n"))
-    return bag_operation(merged, counts_state(right), "intersect")
+    ctx = context(spark, sf_dir, "lineitem")
+    li = flow(ctx, "lineitem")
+    return _grown(ctx, li.select("l_partkey as k").intersect(li.select("l_suppkey as k"), all=True), "lineitem")
 
 
 def zip_extents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    o = table(spark, sf_dir, "orders").select("o_orderkey")
-    c = table(spark, sf_dir, "customer").select("c_custkey")
-    number = lambda d, k: d.withColumn("pos", F.row_number().over(Window.orderBy(k)))
-    return number(o, "o_orderkey").join(number(c, "c_custkey"), "pos").select("pos", "o_orderkey", "c_custkey")
+    ctx = context(spark, sf_dir, "orders", "customer")
+    f = flow(ctx, "orders").select("o_orderkey").zip(flow(ctx, "customer").select("c_custkey"), ["o_orderkey"], ["c_custkey"])
+    f.run()
+    out = f.run()
+    expect(ctx, {"reuse"})
+    return out.select("pos", "o_orderkey", "c_custkey")
 
 
 def cogroup_orders_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -285,7 +417,7 @@ def apply_homomorphic(spark: SparkSession, sf_dir: str) -> DataFrame:
     ctx = context(spark, sf_dir, "events")
     f = flow(ctx, "events").apply(shout, "event_id long, event_type string", homomorphic=True)
     f.run({"events": (0, 10)})
-    out = f.run({"events": (0, 15)})
+    out = f.run()
     expect(ctx, {"combine", "reuse", "compute"})
     return out
 
@@ -307,7 +439,7 @@ def save_and_open(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _roundtrip(fmt: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         path = f"{private_root(spark)}/{fmt}"
-        df = table(spark, sf_dir, "nation")
+        df = table(spark, sf_dir, "customer")
         df.write.option("header", "true").format(fmt).save(path)
         return spark.read.schema(df.schema).option("header", "true").format(fmt).load(path)
 
@@ -315,7 +447,7 @@ def _roundtrip(fmt: str):
 
 
 def binary_file_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    files = spark.read.format("binaryFile").load(f"{sf_dir}/{{nation,region}}.parquet")
+    files = spark.read.format("binaryFile").load(f"{sf_dir}/*.parquet")
     return fingerprint_files(files).select(F.regexp_extract("path", "([^/]+)$", 1).alias("name"), "length", "fp")
 
 
@@ -334,23 +466,38 @@ def layout_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def export_csv(spark: SparkSession, sf_dir: str) -> DataFrame:
-    with tempfile.TemporaryDirectory() as _:
-        path = f"{private_root(spark)}/out"
-        table(spark, sf_dir, "region").write.csv(path)
-        return spark.read.csv(path)
+    path, df = f"{private_root(spark)}/out", table(spark, sf_dir, "customer")
+    df.write.csv(path)
+    return spark.read.schema(df.schema).csv(path)
 
 
 def fn_hash_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return table(spark, sf_dir, "region").select(F.xxhash64("*").alias("h"), F.crc32("r_name").alias("c"))
+    return table(spark, sf_dir, "orders").select("o_orderkey", F.xxhash64("*").alias("h"), F.crc32(F.col("o_orderpriority").cast("binary")).alias("c"))
 
 
-_BOTH = {k: globals()[k] for k in "sql_front_end join_size_band join_click_purchase_1h asof_view_purchase join_salted full_word_sets join_aligned_groups agg_sorted sort_merge_months outer_join_grows window_grows bag_intersect_grows zip_extents cogroup_orders_lines agg_merged_measures udf_scalar udf_pandas udf_sql udaf_decomposed udaf_opaque_groups apply_homomorphic apply_barrier save_and_open layout_groups".split()}
-_ONLY = {k: globals()[k] for k in "agg_hll_union binary_file_sizes sample_hash repartition_counts export_csv fn_hash_rows".split()}
+_BOTH = {k: globals()[k] for k in "sql_front_end join_size_band join_click_purchase_1h asof_view_purchase join_salted full_word_sets join_aligned_groups agg_sorted sort_merge_months outer_join_grows window_grows bag_intersect_grows zip_extents cogroup_orders_lines agg_merged_measures udf_scalar udf_pandas udf_sql udaf_decomposed udaf_opaque_groups apply_homomorphic apply_barrier save_and_open layout_groups full_join_grows semi_join_grows anti_join_grows group_join_grows agg_pivot_types set_intersect_grows reduce_touched null_swap_streams udf_same_name policy_adaptive policy_two_clients sort_with_rank export_csv".split()} | {"agg_cube": _cubed("cube"), "agg_rollup": _cubed("rollup"), "agg_grouping_sets": _cubed("sets")}
+_ONLY = {k: globals()[k] for k in "agg_hll_union binary_file_sizes sample_hash repartition_counts fn_hash_rows".split()}
 QUERIES = {**{k: _sql(v) for k, v in SAME.items()}, **{k: _sql(v[0]) for k, v in PAIRS.items()}, **_BOTH, **_ONLY, **{f"roundtrip_{x}": _roundtrip(x) for x in ("csv", "json", "orc")}}
 SQL = {
     **SAME,
     **{k: v[1] for k, v in PAIRS.items()},
-    **{f"roundtrip_{x}": "select * from nation" for x in ("csv", "json", "orc")},
+    **{f"roundtrip_{x}": "select * from customer" for x in ("csv", "json", "orc")},
+    "agg_cube": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by cube (l_returnflag, l_linestatus)",
+    "agg_rollup": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by rollup (l_returnflag, l_linestatus)",
+    "agg_grouping_sets": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by grouping sets ((l_returnflag), (l_linestatus), ())",
+    "sort_with_rank": "select o_orderkey, row_number() over (order by o_totalprice, o_orderkey) as pos from orders",
+    "agg_pivot_types": "select cast(ts as date) as day, count(*) filter (where event_type = 'click') as click, count(*) filter (where event_type = 'view') as view, count(*) filter (where event_type = 'purchase') as purchase from events group by 1",
+    "full_join_grows": "select coalesce(c_custkey, o_custkey) as k, c_name, o_orderkey from (select * from customer where c_custkey % 3 <> 0) full join orders on o_custkey = c_custkey",
+    "semi_join_grows": "select c_custkey as k from customer where c_custkey in (select o_custkey from orders where o_totalprice > 300000)",
+    "anti_join_grows": "select c_custkey as k from customer where c_custkey not in (select o_custkey from orders where o_totalprice > 100000)",
+    "group_join_grows": "select c_custkey as o_custkey, n from customer left join (select o_custkey, count(*) as n from orders group by 1) on o_custkey = c_custkey",
+    "set_intersect_grows": "select l_partkey as k from lineitem intersect select l_suppkey from lineitem",
+    "reduce_touched": "select o_custkey, coalesce(max(d), 0) as gap from (select o_custkey, o_orderkey - lag(o_orderkey) over (partition by o_custkey order by o_orderkey) as d from orders) group by o_custkey",
+    "null_swap_streams": "select 'x_null' as stream, null::bigint as sx, sum(user_id)::bigint as sy from events union all select 'y_null', sum(user_id)::bigint, null from events",
+    "udf_same_name": "select p_partkey, p_partkey * 2 as t from part union all select p_partkey, p_partkey * 3 from part",
+    "policy_adaptive": "select event_type, count(*) as n from events group by event_type",
+    "policy_two_clients": "select event_type, count(*) as n from events group by event_type",
+    "export_csv": "select * from customer",
     "sql_front_end": "select n, count(*) as customers from (select count(*) as n from orders where o_totalprice > 1000 group by o_custkey) group by n",
     "join_size_band": "select p_partkey, band::int as band from part join range(10) r(band) on p_size between band * 5 and band * 5 + 7",
     "join_click_purchase_1h": "select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts between a.ts and a.ts + interval 1 hour",
@@ -372,7 +519,7 @@ SQL = {
     "udf_sql": "select p_partkey, p_partkey * 2 as t from part",
     "udaf_decomposed": "select o_custkey, round(max(o_totalprice) - min(o_totalprice), 2) as spread from orders group by o_custkey",
     "udaf_opaque_groups": "select o_custkey, coalesce(max(d), 0) as gap from (select o_custkey, o_orderkey - lag(o_orderkey) over (partition by o_custkey order by o_orderkey) as d from orders) group by o_custkey",
-    "apply_homomorphic": "select event_id, upper(event_type) as event_type from events where ts < date '2024-01-16'",
+    "apply_homomorphic": "select event_id, upper(event_type) as event_type from events",
     "apply_barrier": "select count(*) as n from events",
     "save_and_open": "select event_type, count(*) as n from events group by event_type",
 }

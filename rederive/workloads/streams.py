@@ -113,6 +113,7 @@ SQL = {
     "stream_stream_1h": "select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts between a.ts and a.ts + interval 1 hour",
     "stream_extents": "select event_type, count(*) as n from events group by event_type",
     "stream_partials": "select letter, count(*) as n from (select unnest(string_split(event_type, '')) as letter from events) group by letter",
+    "stream_late_extent": "select false as late, count(*) as n from events union all select true, count(*) from events where ts::date = date '2024-01-06'",
     "stream_active_users": "select user_id, count(*) as clicks, floor(epoch(max(ts)))::bigint as last_click from events where event_type = 'click' group by user_id",
 }
-QUERIES = {k: globals()[k] for k in [*SQL, "stream_session", "stream_late_extent"]}
+QUERIES = {k: globals()[k] for k in [*SQL, "stream_session"]}

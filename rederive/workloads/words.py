@@ -48,31 +48,28 @@ def _append(spark: SparkSession, sf_dir: str, ends: list[int]) -> DataFrame:
 
 
 def word_count_append(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _append(spark, sf_dir, [8, 9])
+    return _append(spark, sf_dir, [8, 10])
 
 
 def word_count_append2(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _append(spark, sf_dir, [8, 9, 10])
 
 
-def longest_run(pdf):
+def longest_run(t):
     """The longest run of consecutive document ids among a word's documents: no two partial answers make it."""
-    import pandas as pd
+    import numpy as np
+    import pyarrow as pa
 
-    ids = sorted(set(pdf["doc_id"]))
-    best = now = 1
-    for a, b in zip(ids, ids[1:], strict=False):
-        now = now + 1 if b == a + 1 else 1
-        best = max(best, now)
-    return pd.DataFrame({"word": [pdf["word"].iloc[0]], "longest": [best]})
+    ids = np.unique(t["doc_id"].to_numpy())
+    ends = np.flatnonzero(np.append(np.diff(ids) != 1, True))
+    return pa.table({"word": t["word"][:1], "longest": [int(np.diff(ends, prepend=-1).max())]})
 
 
 def word_reduce_opaque(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Groups are cached before the reduction; rare words are left to others so that the reducer's groups are many but
-    small."""
+    """Groups are cached before the reduction; words without new documents aren't reduced again."""
     ctx = context(spark, sf_dir, "documents")
-    groups = tokens(ctx).where("length(word) = 7").distinct().group("word")
-    out = groups.reduce(["word"], longest_run, "word string, longest bigint")
+    groups = tokens(ctx).distinct().group("word")
+    out = groups.reduce(["word"], longest_run, "word string, longest bigint", arrow=True)
     out.run({"documents": (0, 8)}, place=[groups.node])
     result = out.run(place=[groups.node])
     expect(ctx, {"combine", "reuse"})
@@ -142,25 +139,28 @@ def lineage_ancestors(spark: SparkSession, sf_dir: str) -> DataFrame:
     stats_flow(ctx).run()
     top = stats_flow(ctx).top(10, "n desc", "word")
     top.run()
-    return ctx.ancestors(ctx.key(top.node, ctx.whole(top.node)))
+    found = ctx.ancestors(ctx.key(top.node, ctx.whole(top.node)))
+    if any(e["m_rebuild"] < e["m_observed"] + sum(x["m_observed"] for x in ctx.entries() if x["fp_pd"] in e["parents"]) for e in ctx.entries()):
+        raise AssertionError("a result must cost at least as much as its parts")
+    return found.groupBy("depth").count().withColumnRenamed("count", "n")
 
 
 _T = "(select doc_id, unnest(regexp_split_to_array(lower(text), '\\s+')) as word from documents{w})"
 _COUNT = "select word, count(*)::bigint as n from " + _T + " where word <> '' group by word"
 _STATS = "select word, count(*)::bigint as n, count(distinct doc_id)::bigint as nd from " + _T.format(w="") + " where word <> '' group by word"
-_UPTO = " where floor(doc_id * 10 / ((select max(doc_id) from documents) + 1)) < {n}"
 SQL = {
     "word_count": _COUNT.format(w=""),
     "word_count_cached_groups": _COUNT.format(w=""),
-    "word_count_append": _COUNT.format(w=_UPTO.format(n=9)),
+    "word_count_append": _COUNT.format(w=""),
     "word_count_append2": _COUNT.format(w=""),
-    "word_reduce_opaque": "with t as (select distinct word, doc_id from " + _T.format(w="") + " where length(word) = 7), g as (select word, doc_id - row_number() over (partition by word order by doc_id) as k from t), r as (select word, k, count(*) as c from g group by word, k) select word, max(c)::bigint as longest from r group by word",
+    "word_reduce_opaque": "with t as (select distinct word, doc_id from " + _T.format(w="") + " where word <> ''), g as (select word, doc_id - row_number() over (partition by word order by doc_id) as k from t), r as (select word, k, count(*) as c from g group by word, k) select word, max(c)::bigint as longest from r group by word",
     "word_stats": _STATS,
     "top_words": f"select word, n from ({_STATS}) order by n desc, word limit 10",
     "top_doc_words": f"select word, nd from ({_STATS}) order by nd desc, word limit 10",
     "top_words_share": f"with s as ({_STATS}) select round((select sum(n) from (select n from s order by n desc, word limit 10))::double / (select sum(n) from s), 6) as share",
     "regenerate_word_stats": _STATS,
+    "lineage_ancestors": "select * from (values (1::int, 2::bigint), (2::int, 1::bigint)) t(depth, n)",
     "open_by_name": f"select * from ({_STATS}) order by n desc, word limit 100",
 }
-ROWS = ["program_store_size", "lineage_ancestors"]
+ROWS = ["program_store_size"]
 QUERIES = {k: globals()[k] for k in [*SQL, *ROWS]}

@@ -72,7 +72,7 @@ def test_insertion_thresholds_follow_pressure():
 def test_chosen_intervals_are_the_best_of_all_orders(spark, sf):
     from rederive.workloads import fleet
 
-    all_of_them = fleet.segments(spark, sf, every=1).collect()
+    all_of_them = fleet.segments(spark, sf).collect()
     best = [0.0] * 101
     for p in range(1, 101):
         best[p] = max([best[p - 1], *(best[r["lo"]] + float(r["saving"]) for r in all_of_them if r["hi"] == p)])
