@@ -14,7 +14,7 @@ than b cells of fewer than two members adds the signatures of another seed.  Two
 in common have at most one member in each of these, so both go on to that seed.
 
 Equal sets are one class from the start.  Signatures travel packed by buckets.  The sets that share one are compared
-with the least of them, their leader.  Where a leader's partners then lie in several components, these are compared with
+with the least of them, their leader: by small sketches first, which rule out most strangers and lose no link.  Where a leader's partners then lie in several components, these are compared with
 one another in blocks; a block returns one link for two components, so rows grow with the sets and not with their pairs.
 Only sets with a candidate are read again, and each comparison is exact.
 """
@@ -37,6 +37,8 @@ BROADCAST_IDS = 4_000_000
 CHUNK = 512
 #: Members of all the sets of a block, where a leader's partners are compared with one another.
 LOAD = 1_000_000
+#: Counters of a set's sketch.
+SLOTS = 128
 
 
 def _bands(top: int) -> np.ndarray:
@@ -173,6 +175,35 @@ def _meet(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
     return pa.table({"u": u[new], "v": v[new]}, schema=_PAIR)
 
 
+def sketches(e: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Members of each set in each of SLOTS parts of the domain, 255 at most."""
+    doc = np.repeat(np.arange(len(first) - 1), np.diff(first))
+    part = (c.mix(e ^ np.uint64(77)) >> np.uint64(57)).astype(np.int64)
+    return np.minimum(np.bincount(doc * SLOTS + part, minlength=(len(first) - 1) * SLOTS), 255).astype(np.uint8).reshape(-1, SLOTS)
+
+
+def _may_link(a: np.ndarray, n: np.ndarray, b: np.ndarray, m: np.ndarray, threshold: int) -> np.ndarray:
+    """Whether sets of sizes n and m with sketches a and b may be similar enough.  Lossless: sets at the threshold differ in
+    a ninth (at 80) of their sizes' sum at most, and so in no more over the parts of any partition."""
+    return (100 + threshold) * np.abs(a.astype(np.int16) - b).sum(-1, dtype=np.int64) <= (100 - threshold) * (n + m)
+
+
+def _matrix(col) -> np.ndarray:
+    return np.frombuffer(b"".join(col.to_pylist()), np.uint8).reshape(-1, SLOTS)
+
+
+def _likely(star: DataFrame, known: DataFrame, threshold: int) -> DataFrame:
+    """The pairs whose sketches don't rule them out."""
+
+    def sift(batches):
+        for b in batches:
+            ok = _may_link(_matrix(b.column("k1")), b.column("n1").to_numpy(), _matrix(b.column("k2")), b.column("n2").to_numpy(), threshold)
+            yield pa.RecordBatch.from_arrays([b.column("u"), b.column("v")], schema=_PAIR).filter(pa.array(ok))
+
+    side = lambda x, i: known.select(F.col("node").alias(x), F.col("n").alias(f"n{i}"), F.col("sketch").alias(f"k{i}"))
+    return star.join(side("u", 1), "u").join(side("v", 2), "v").mapInArrow(sift, "u long, v long").distinct()
+
+
 def _sets_to(docs: DataFrame, meets: DataFrame, fields: list[str]) -> DataFrame:
     """meets: doc_id and the fields (longs) of a task that its set goes to.  Rows: the fields, doc_id, members."""
     tasks = meets.groupBy("doc_id").agg(F.collect_list(F.struct(*fields)).alias("t")).select("doc_id", *(F.col(f"t.{f}").alias(f) for f in fields))
@@ -246,28 +277,45 @@ def _joints(base: list, probe: list, within: bool, threshold: int) -> list[tuple
     return out
 
 
-def _across(docs: DataFrame, star: DataFrame, comp: DataFrame, sizes: DataFrame, threshold: int) -> DataFrame | None:
+def _across(docs: DataFrame, star: DataFrame, comp: DataFrame, known: DataFrame, threshold: int) -> DataFrame | None:
     """Links between components that a leader's partners fall into; None if all are in one.  The leader itself has met
     all of them.
 
     The leader's largest component is dealt in blocks, what is outside it in others, each of about LOAD members, and
-    each block of the one meets each of the other; a task returns at most one link for each component it holds."""
+    each block of the one meets each of the other: first by sketches, then, of what these leave, by whole sets; a task
+    returns at most one link for each component it holds."""
     spread = star.withColumnRenamed("v", "node").join(_near(comp, "2"), "node", "left").select("u", "node", F.coalesce("component", "node").alias("c"))
     wide = spread.groupBy("u").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("u")
-    rows = c.staged(spread.join(wide, "u").join(sizes, "node"), "open")
+    rows = c.staged(spread.join(wide, "u").join(known, "node"), "open")
     if rows.isEmpty():
         return None
     parts = rows.groupBy("u", "c").agg(F.sum("n").alias("w"))
     plan = parts.groupBy("u").agg(F.max(F.struct("w", "c")).alias("x"), F.sum("w").alias("all"))
     plan = plan.select("u", F.col("x.c").alias("main"), F.ceil(F.col("x.w") / LOAD).alias("bm"), F.ceil((F.col("all") - F.col("x.w")) / LOAD).alias("bo"))
     dealt = rows.join(plan, "u").withColumn("h", F.xxhash64("node"))
-    many = dealt.where("c = main").select("u", "node", "c", F.lit(0).alias("kind"), F.expr("pmod(h, bm)").alias("i"), F.explode(F.expr("sequence(0L, bo - 1)")).alias("j"), F.lit(0).alias("side"))
+    many = dealt.where("c = main").select("u", "node", "c", "n", "sketch", F.lit(0).alias("kind"), F.expr("pmod(h, bm)").alias("i"), F.explode(F.expr("sequence(0L, bo - 1)")).alias("j"), F.lit(0).alias("side"))
     few = dealt.where("c <> main").withColumn("k", F.expr("pmod(h, bo)"))
-    cross = few.select("u", "node", "c", F.lit(0).alias("kind"), F.explode(F.expr("sequence(0L, bm - 1)")).alias("i"), F.col("k").alias("j"), F.lit(1).alias("side"))
-    among = few.select("u", "node", "c", "k", F.explode(F.expr("sequence(0L, bo - 1)")).alias("m")).where("k <> m")
-    among = among.select("u", "node", "c", F.lit(1).alias("kind"), F.least("k", "m").alias("i"), F.greatest("k", "m").alias("j"), F.expr("if(k < m, 0, 1)").alias("side"))
+    cross = few.select("u", "node", "c", "n", "sketch", F.lit(0).alias("kind"), F.explode(F.expr("sequence(0L, bm - 1)")).alias("i"), F.col("k").alias("j"), F.lit(1).alias("side"))
+    among = few.select("u", "node", "c", "n", "sketch", "k", F.explode(F.expr("sequence(0L, bo - 1)")).alias("m")).where("k <> m")
+    among = among.select("u", "node", "c", "n", "sketch", F.lit(1).alias("kind"), F.least("k", "m").alias("i"), F.greatest("k", "m").alias("j"), F.expr("if(k < m, 0, 1)").alias("side"))
     meets = many.union(cross).union(among).withColumnRenamed("node", "doc_id")
-    meets = meets.select("doc_id", *(F.col(x).cast("long").alias(x) for x in ("u", "kind", "i", "j", "side", "c")))
+    fields = ["u", "kind", "i", "j", "side", "c"]
+    meets = meets.select("doc_id", *(F.col(x).cast("long").alias(x) for x in fields), "n", "sketch")
+    columns = pa.schema([(x, pa.int64()) for x in ["doc_id", *fields]])
+
+    def sift(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
+        k, n, comp_, side = _matrix(t["sketch"]), t["n"].to_numpy(), t["c"].to_numpy(), t["side"].to_numpy()
+        within = key[1].as_py() == 0 and key[2].as_py() == 0
+        base, keep = np.flatnonzero((side == 0) | within), np.zeros(len(n), bool)
+        for p in np.flatnonzero(side == 1):
+            hit = base[_may_link(k[base], n[base], k[p], n[p], threshold) & (comp_[base] != comp_[p])]
+            keep[hit] = True
+            keep[p] |= len(hit) > 0
+        return t.select(columns.names).filter(pa.array(keep)).cast(columns)
+
+    meets = c.staged(meets.groupBy("u", "kind", "i", "j").applyInArrow(sift, ", ".join(f"{x} long" for x in columns.names)), "meets")
+    if meets.isEmpty():
+        return None
 
     def join(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
         sides: tuple[list, list] = [], []
@@ -276,7 +324,7 @@ def _across(docs: DataFrame, star: DataFrame, comp: DataFrame, sizes: DataFrame,
         found = _joints(*sides, key[1].as_py() == 0 and key[2].as_py() == 0, threshold)
         return pa.table({"u": pa.array([u for u, _ in found], pa.int64()), "v": pa.array([v for _, v in found], pa.int64())}, schema=_PAIR)
 
-    return _sets_to(docs, meets, ["u", "kind", "i", "j", "side", "c"]).groupBy("u", "kind", "i", "j").applyInArrow(join, "u long, v long")
+    return _sets_to(docs, meets, fields).groupBy("u", "kind", "i", "j").applyInArrow(join, "u long, v long")
 
 
 def similar_documents(df: DataFrame, threshold: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -290,28 +338,30 @@ def similar_documents(df: DataFrame, threshold: int = 80, id_col: str = "doc_id"
     if threshold < 80:
         raise ValueError("the bands hold for thresholds of 80 and more")
     docs = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id is not null")
-    digest = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("d1", pa.int64()), ("d2", pa.int64())])
+    digest = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("d1", pa.int64()), ("d2", pa.int64()), ("sketch", pa.binary())])
 
     def digests(batches):
         for b in batches:
             for some in c.slices([b], "text"):
                 e, first = shingle_sets(some.column(1))
                 total = [np.concatenate([np.zeros(1, np.uint64), np.cumsum(c.mix(e ^ np.uint64(k)), dtype=np.uint64)]) for k in (0x5851F42D4C957F2D, 0x14057B7EF767814F)]
-                yield pa.RecordBatch.from_arrays([some.column(0), pa.array(np.diff(first)), *(pa.array((t[first[1:]] - t[first[:-1]]).view(np.int64)) for t in total)], schema=digest)
+                yield pa.RecordBatch.from_arrays([some.column(0), pa.array(np.diff(first)), *(pa.array((t[first[1:]] - t[first[:-1]]).view(np.int64)) for t in total), pa.array([x.tobytes() for x in sketches(e, first)], pa.binary())], schema=digest)
 
-    sets = c.staged(docs.mapInArrow(digests, "doc_id long, n long, d1 long, d2 long"), "sets")
+    all_sets = c.staged(docs.mapInArrow(digests, "doc_id long, n long, d1 long, d2 long, sketch binary"), "sets")
+    sets = all_sets.drop("sketch")
     classes = c.staged(sets.where("n > 0").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("class_id"), F.count("*").alias("k")), "classes")
     twins = sets.where("n > 0").join(classes.where("k > 1"), ["n", "d1", "d2"]).where("doc_id <> class_id").select("doc_id")
     reps = docs.join(_near(c.staged(twins, "twins")), "doc_id", "left_anti")
     buckets = c.n_tasks(docs, 8 << 20)
     groups = _send(reps, buckets).groupBy("bucket").applyInArrow(_meet, "u long, v long")
     star = c.staged(groups.distinct(), "star")
-    links = c.staged(_links(reps, star, threshold), "links")
+    nodes = star.select(F.explode(F.array("u", "v")).alias("doc_id")).distinct()
+    known = c.staged(all_sets.join(_near(nodes), "doc_id", "left_semi").select(F.col("doc_id").alias("node"), "n", "sketch"), "sketches")
+    links = c.staged(_links(reps, _likely(star, known, threshold), threshold), "links")
     comp = c.staged(c.components(links, "u", "v"), "components")
     # sets that share a signature have all met the least of them, but not one another: compare those that are in
     # different components
-    sizes = classes.select(F.col("class_id").alias("node"), "n")
-    more = _across(reps, star, comp, sizes, threshold)
+    more = _across(reps, star, comp, known, threshold)
     if more is not None:
         comp = c.staged(c.components(links.union(c.staged(more, "links")), "u", "v"), "components")
     of_class = classes.join(comp, F.col("class_id") == F.col("node"), "left").select("n", "d1", "d2", "class_id", F.coalesce("component", "class_id").alias("component_id"))
