@@ -38,8 +38,9 @@ def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stream_session(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Closed sessions only: those that may still grow behind a watermark of one day are left open."""
     df, root = _source(spark, sf_dir)
-    return arrivals.drain(arrivals.sessions(df, "30 minutes"), root, "append")
+    return arrivals.drain(arrivals.sessions(df, "30 minutes"), root, "append").withColumn("began", F.unix_seconds("began"))
 
 
 def stream_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -108,6 +109,13 @@ SQL = {
     "stream_tumbling": f"{_EV} group by all",
     "stream_tumbling_append": f"{_EV} where ts < (select max(ts) - interval 1 day from events)::date group by all",
     "stream_sliding": "select (cast(ts as date) - i::int)::date as day, event_type, count(*) as n from events, range(7) r(i) group by all",
+    "stream_session": """
+        with marked as (
+            select user_id, ts, coalesce(ts > lag(ts) over w + interval 30 minutes, true)::int as opens
+            from events where ts is not null window w as (partition by user_id order by ts)),
+        numbered as (select user_id, ts, sum(opens) over (partition by user_id order by ts) as session from marked)
+        select user_id, floor(epoch(min(ts)))::bigint as began, count(*) as n from numbered group by user_id, session
+        having max(ts) + interval 30 minutes <= (select max(ts) - interval 1 day from events)""",
     "stream_dedup": "select event_id, event_type from events",
     "stream_enrich": "select event_id, url from events join pages on page_id = event_id % ((select max(page_id) from pages) + 1) where event_type = 'click'",
     "stream_stream_1h": "select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts between a.ts and a.ts + interval 1 hour",
@@ -116,4 +124,4 @@ SQL = {
     "stream_late_extent": "select false as late, count(*) as n from events union all select true, count(*) from events where ts::date = date '2024-01-06'",
     "stream_active_users": "select user_id, count(*) as clicks, floor(epoch(max(ts)))::bigint as last_click from events where event_type = 'click' group by user_id",
 }
-QUERIES = {k: globals()[k] for k in [*SQL, "stream_session"]}
+QUERIES = {k: globals()[k] for k in SQL}
