@@ -135,12 +135,18 @@ def big_cache(owner: str) -> dict:
     cache = process_cache()
     if cache.get("owner") != owner:
         cache["owner"], cache["big"] = owner, {}
-        gc.collect()
-        with contextlib.suppress(OSError, AttributeError):  # only the GNU library can give freed memory back
-            ctypes.CDLL(None).malloc_trim(0)
+        give_back()
     return cache["big"]
 
 
+def give_back() -> None:
+    """Return freed memory to the system: workers live on over stages, and each keeps its peak otherwise."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only the GNU library can
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def _tables() -> tuple[np.ndarray, np.ndarray]:
     """Powers of the base and of its inverse modulo 2**64."""
     if "powers" not in (kept := process_cache()):
@@ -236,6 +242,8 @@ def slices(batches: Iterable[pa.RecordBatch], text: str, chars: int = 2_000_000,
     large table that may stay in this process."""
     big_cache(keep)
     for b in batches:
+        if not keep:
+            give_back()
         size = pa.compute.binary_length(b.column(text)).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
         part = np.cumsum(size) // chars
         cut = np.flatnonzero(np.diff(part)) + 1
