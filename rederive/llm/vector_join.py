@@ -6,9 +6,13 @@ Blocks of neighbours in that order get bounding boxes.  The order is cut into ti
 recursively: a pair of intervals whose boxes are more than epsilon apart is skipped, else the longer one is halved
 until single blocks are left, whose cosines are one matrix product.
 
-Equal vectors are one class first, with a count.  A pair of blocks sends no pairs: only, for each vector, the number of
-its links and the least vector of its group within the pair of blocks, so that groups of thousands of near copies
-cost rows in proportion to their members.
+In many dimensions most boxes lie near each other, so most pairs of tiles meet.  The tiles are therefore never dealt out
+by a shuffle: they are stored once, and a task reads two stretches of them from the store.  Disk stays in proportion to the
+table; the products alone grow with its square where boxes rule nothing out.
+
+Equal vectors are one class first, with a count.  A task sends no pairs: only, for each vector, the number of its links
+and the least vector of its group within what the task has compared, so that groups of thousands of near copies cost
+rows in proportion to their members.
 """
 
 from __future__ import annotations
@@ -22,8 +26,10 @@ from pyspark.sql import functions as F
 from rederive.llm import common as c
 
 BLOCK = 256
-#: Blocks of a tile at least, and tiles at most: their boxes are all that the driver and each task hold of the table.
-TILE_BLOCKS, MAX_TILES = 8, 4096
+#: Bytes of a tile's vectors as doubles, unless its one block has more.
+TILE_BYTES = 1 << 20
+#: Rows of links that a task folds at a time, and tiles that it keeps prepared.
+FOLD, KEPT_TILES = 1 << 20, 32
 AXES = 12
 
 
@@ -98,6 +104,25 @@ def _groups(link: np.ndarray, ids_a: np.ndarray, ids_b: np.ndarray) -> tuple[np.
         a, b = a2, b2
 
 
+def _fold(rep: np.ndarray, low: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """One row for each rep: the least id that it reaches by the rows (rep, low), and the sum of its n."""
+    ids = np.unique(np.concatenate([rep, low]))
+    u, v = np.searchsorted(ids, rep), np.searchsorted(ids, low)
+    least = np.arange(len(ids))
+    while True:
+        m, new = np.minimum(least[u], least[v]), least.copy()
+        for at in (u, v, least[u], least[v]):
+            np.minimum.at(new, at, m)
+        new = new[new]
+        if (new == least).all():
+            break
+        least = new
+    own, back = np.unique(u, return_inverse=True)
+    total = np.zeros(len(own), np.int64)
+    np.add.at(total, back, n)
+    return ids[own], ids[least[own]], total
+
+
 def cosine_links(df: DataFrame, threshold: float = 0.95, id_col: str = "vec_id", vector_col: str = "embedding", block: int = BLOCK) -> DataFrame:
     """vec_id, n_links (other rows at a cosine of at least the threshold), component_id (the least vec_id reachable by
     links) and kept (it is that one), for every row of df whatever its other columns.
@@ -109,9 +134,10 @@ def cosine_links(df: DataFrame, threshold: float = 0.95, id_col: str = "vec_id",
     rows = df.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).alias("v"))
     fine = "v is not null and size(v) > 0 and forall(v, x -> x is not null and not isnan(x) and abs(x) < double('infinity')) and exists(v, x -> x <> 0)"
     rows = rows.withColumn("ok", F.coalesce(F.expr(fine), F.lit(False)) & F.col("vec_id").isNotNull())
-    classes = c.staged(rows.where("ok").groupBy("v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n")), "vectors")
-    dims = [r["d"] for r in classes.select(F.size("v").alias("d")).distinct().collect()]
-    parts = [_join(classes.where(F.size("v") == d), d, threshold, block) for d in sorted(dims)]
+    # a class is named by 128 bits of hash, so that only the tiles hold vectors
+    named = rows.where("ok").withColumns({"h": F.xxhash64("v"), "g": F.xxhash64(F.lit(1), "v")})
+    dims = [r["d"] for r in named.select(F.size("v").alias("d")).distinct().collect()]
+    parts = [_join(named.where(F.size("v") == d), d, threshold, block) for d in sorted(dims)]
     links = None
     for p in parts:
         links = p if links is None else links.union(p)
@@ -120,21 +146,23 @@ def cosine_links(df: DataFrame, threshold: float = 0.95, id_col: str = "vec_id",
     links = c.staged(links, "links")
     comp = c.components(links.where("low < rep"), "rep", "low")
     count = links.groupBy("rep").agg(F.sum("n").alias("others"))
-    own = classes.join(count, "rep", "left").join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("v", "n", F.coalesce("others", F.lit(0)).alias("others"), F.coalesce("component", "rep").alias("c"))
-    out = rows.where("ok").join(own, "v").select("vec_id", (F.col("others") + F.col("n") - 1).alias("n_links"), F.col("c").alias("component_id"))
+    classes = named.groupBy("h", "g").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n"))
+    own = classes.join(count, "rep", "left").join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("h", "g", "n", F.coalesce("others", F.lit(0)).alias("others"), F.coalesce("component", "rep").alias("c"))
+    out = named.select("vec_id", "h", "g").join(own, ["h", "g"]).select("vec_id", (F.col("others") + F.col("n") - 1).alias("n_links"), F.col("c").alias("component_id"))
     out = out.union(rows.where("not ok").select("vec_id", F.lit(0).cast("long"), F.col("vec_id")))
     return out.withColumn("kept", F.col("vec_id") == F.col("component_id"))
 
 
-def _join(classes: DataFrame, dim: int, threshold: float, block: int) -> DataFrame:
-    """rep, low, n: for each class and pair of blocks with a link, the links of other classes' rows and the least class."""
-    spark = classes.sparkSession
+def _join(named: DataFrame, dim: int, threshold: float, block: int) -> DataFrame:
+    """rep, low, n: for each class and task with a link, the links of other classes' rows and the least class."""
     eps = float(np.sqrt(2 - 2 * threshold)) * (1 + 1e-9) + 1e-9
-    axes, lead = _axes(classes, dim), min(AXES, dim)
-    total = classes.count()
-    tile_blocks = max(TILE_BLOCKS, -(-total // (block * MAX_TILES)))
-    blocks_sql = "tile long, no long, rows long, lo binary, hi binary, rep binary, n binary, v binary"
-    blocks_schema = pa.schema([(x.split()[0], pa.int64() if x.endswith("long") else pa.binary()) for x in blocks_sql.split(", ")])
+    axes, lead = _axes(named, dim), min(AXES, dim)
+    classes = named.groupBy("h", "g").agg(F.first("v").alias("v"), F.min("vec_id").alias("rep"), F.count("*").alias("n")).select("v", "rep", "n")
+    total = named.count()
+    tile_blocks = max(1, TILE_BYTES // (block * dim * 8))
+    tiles_sql = "tile long, lo array<double>, hi array<double>, sizes binary, los binary, his binary, rep binary, n binary, v binary"
+    types = {"long": pa.int64(), "binary": pa.binary(), "array<double>": pa.list_(pa.float64())}
+    tiles_schema = pa.schema([(x.split()[0], types[x.split()[1]]) for x in tiles_sql.split(", ")])
 
     def keyed(batches):
         for b in batches:
@@ -143,98 +171,105 @@ def _join(classes: DataFrame, dim: int, threshold: float, block: int) -> DataFra
                 cell = (np.floor(x / eps) + 64).clip(0, 127).astype(np.uint8)
                 yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in cell], pa.binary()), *b.columns], names=["key", "v", "rep", "n"])
 
-    kind = classes.schema["v"].dataType.simpleString()
+    kind = named.schema["v"].dataType.simpleString()
     order = classes.mapInArrow(keyed, f"key binary, v {kind}, rep long, n long")
-    tasks = max(1, min(c.n_tasks(classes, 8 << 20), total // (block * tile_blocks) + 1))
+    tasks = max(1, min(c.n_tasks(named, 8 << 20), total // (block * tile_blocks) + 1))
     order = order.repartitionByRange(tasks, "key", "rep").sortWithinPartitions("key", "rep")
 
     def cut(batches):
-        part, no, held = TaskContext.get().partitionId(), 0, []
+        part, no, held, size = TaskContext.get().partitionId(), 0, [], 0
 
-        def pack(rows: list):
-            nonlocal no
-            t = pa.Table.from_batches(rows)
+        def pack():
+            t = pa.Table.from_batches(held)
             v = _matrix(t["v"], dim)
-            x = _unit(v) @ axes
-            out = (part << 32 | no // tile_blocks, no, len(v), x.min(0).tobytes(), x.max(0).tobytes(), t["rep"].to_numpy().tobytes(), t["n"].to_numpy().tobytes(), v.tobytes())
-            no += 1
-            return pa.RecordBatch.from_arrays([pa.array([z], f.type) for z, f in zip(out, blocks_schema, strict=True)], schema=blocks_schema)
+            x, at = _unit(v) @ axes, np.arange(0, len(v), block)
+            lo, hi = np.minimum.reduceat(x, at), np.maximum.reduceat(x, at)
+            sizes = np.diff(np.append(at, len(v)))
+            row = (part << 32 | no, lo.min(0), hi.max(0), *(y.tobytes() for y in (sizes, lo, hi, t["rep"].to_numpy(), t["n"].to_numpy(), v)))
+            return pa.RecordBatch.from_arrays([pa.array([z], f.type) for z, f in zip(row, tiles_schema, strict=True)], schema=tiles_schema)
 
-        size = 0
         for b in batches:
             while b.num_rows:
-                take = min(b.num_rows, block - size)
+                take = min(b.num_rows, block * tile_blocks - size)
                 held.append(b.slice(0, take))
                 size, b = size + take, b.slice(take)
-                if size == block:
-                    yield pack(held)
-                    held, size = [], 0
+                if size == block * tile_blocks:
+                    yield pack()
+                    held, size, no = [], 0, no + 1
         if size:
-            yield pack(held)
-
-    packed = c.staged(order.mapInArrow(cut, blocks_sql), "blocks")
-    # a box for each tile, at most a few thousand: the blocks' boxes come only in sums over a tile
-    boxes: dict[int, list] = {}
-    tile_rows = packed.select("tile", "lo", "hi").groupBy("tile").applyInArrow(_tile_box, "tile long, lo binary, hi binary").collect()
-    for r in tile_rows:
-        boxes[r["tile"]] = [np.frombuffer(r["lo"]), np.frombuffer(r["hi"])]
-    names = sorted(boxes)
-    lo, hi = (np.array([boxes[k][i] for k in names]).reshape(len(names), dim) for i in (0, 1))
-    mates: dict[int, list[tuple[int, int, int]]] = {k: [] for k in names}
-    for i, k in near_blocks(lo, hi, lo, hi, eps * eps, True) if names else []:
-        mates[names[i]].append((names[i], names[k], 0))
-        if i != k:
-            mates[names[k]].append((names[i], names[k], 1))
-    held = spark.sparkContext.broadcast(mates)
-
-    def deal(batches):
-        for b in batches:
-            for r in range(b.num_rows):
-                one = b.slice(r, 1)
-                for a, z, side in held.value[one.column(0)[0].as_py()]:
-                    yield pa.RecordBatch.from_arrays([pa.array([a]), pa.array([z]), pa.array([side], pa.int32()), *one.columns[1:]], names=["a", "z", "side", *one.schema.names[1:]])
-
+            yield pack()
+
+    # small row groups: a reader holds whole ones
+    tiles = c.staged(order.mapInArrow(cut, tiles_sql), "tiles", **{"parquet.block.size": str(8 << 20)})
+    names = tiles.columns
+    left, right = (tiles.select(*(F.col(x).alias(f"{side}_{x}") for x in names)) for side in "ab")
+    square = "(s, i) -> s + pow(greatest(0D, a_lo[i] - b_hi[i], b_lo[i] - a_hi[i]), 2)"
+    near = F.expr(f"a_tile <= b_tile and aggregate(sequence(0, {dim - 1}), 0D, {square}) <= {eps * eps!r}D")
+    # no shuffle: each pair of stretches is a task that reads both from the store
+    met = left.hint("shuffle_replicate_nl").join(right, near).select(*(f"{side}_{x}" for side in "ab" for x in names if x not in ("lo", "hi")))
     single = np.dtype(np.float32 if "float" in kind else np.float64)
     out = pa.schema([("rep", pa.int64()), ("low", pa.int64()), ("n", pa.int64())])
+    #: What single precision may lose of a cosine, with room to spare.
+    loose = threshold - (dim + 8) * 2.0**-22
+
+    def join(batches):
+        ready: dict[int, tuple] = {}
+        rep, low, n, size = [], [], [], 0
+
+        def tile(cols: list, r: int) -> tuple:
+            name = cols[0][r].as_py()
+            if name not in ready:
+                if len(ready) >= KEPT_TILES:
+                    ready.pop(next(iter(ready)))
+                sizes, los, his, reps, ns, v = (np.frombuffer(col[r].as_buffer(), t) for col, t in zip(cols[1:], (np.int64, np.float64, np.float64, np.int64, np.int64, single), strict=True))
+                v = v.reshape(-1, dim).copy()
+                unit, at = _unit(v), np.cumsum(sizes)[:-1]
+                blocks = list(zip(*(np.split(y, at) for y in (reps.copy(), ns.copy(), unit, unit.astype(np.float32), v)), strict=True))
+                ready[name] = los.reshape(-1, dim).copy(), his.reshape(-1, dim).copy(), blocks
+            return ready[name]
+
+        def folded():
+            return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in _fold(*(np.concatenate(x) for x in (rep, low, n)))], schema=out)
+
+        def add(r, lo, count):
+            nonlocal size
+            rep.append(r)
+            low.append(lo)
+            n.append(count)
+            size += len(r)
+
+        for batch in batches:
+            for r in range(batch.num_rows):
+                half = batch.num_columns // 2
+                same = batch.column(0)[r].as_py() == batch.column(half)[r].as_py()
+                (lo_a, hi_a, left), (lo_b, hi_b, right) = tile(batch.columns[:half], r), tile(batch.columns[half:], r)
+                for i, k in near_blocks(lo_a, hi_a, lo_b, hi_b, eps * eps, same):
+                    (ra, na, ua, fa, va), (rb, nb, ub, fb, vb) = left[i], right[k]
+                    likely = fa @ fb.T
+                    if same and i == k:
+                        np.fill_diagonal(likely, -1)
+                    if likely.max() < loose:
+                        continue
+                    cos = ua @ ub.T
+                    link = cos >= threshold
+                    for p, q in np.argwhere(np.abs(cos - threshold) < 1e-12 * dim):
+                        # too close to call by unit vectors: by the formula itself
+                        x, y = va[p].astype(float), vb[q].astype(float)
+                        link[p, q] = x @ y / (np.sqrt(x @ x) * np.sqrt(y @ y)) >= threshold
+                    if same and i == k:
+                        np.fill_diagonal(link, False)
+                    if not link.any():
+                        continue
+                    a, b = _groups(link, ra, rb)
+                    at = np.flatnonzero(link.any(1))
+                    add(ra[at], a[at], (link[at] * nb).sum(1))
+                    if not (same and i == k):
+                        at = np.flatnonzero(link.any(0))
+                        add(rb[at], b[at], (link[:, at] * na[:, None]).sum(0))
+                if size >= FOLD:
+                    yield folded()
+                    rep, low, n, size = [], [], [], 0
+        if size:
+            yield folded()
 
-    def join(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
-        same = key[0].as_py() == key[1].as_py()
-        sides: list[list] = [[], []]
-        for r in sorted(t.to_pylist(), key=lambda r: r["no"]):
-            v = np.frombuffer(r["v"], single).reshape(-1, dim)
-            sides[r["side"]].append((np.frombuffer(r["lo"]), np.frombuffer(r["hi"]), np.frombuffer(r["rep"], np.int64), np.frombuffer(r["n"], np.int64), _unit(v), v))
-        left, right = sides[0], sides[0] if same else sides[1]
-        rep, low, n = [], [], []
-        stack = lambda s, i: np.array([x[i] for x in s])
-        for i, k in near_blocks(stack(left, 0), stack(left, 1), stack(right, 0), stack(right, 1), eps * eps, same):
-            (_, _, ra, na, ua, va), (_, _, rb, nb, ub, vb) = left[i], right[k]
-            cos = ua @ ub.T
-            link = cos >= threshold
-            for p, q in np.argwhere(np.abs(cos - threshold) < 1e-12 * dim):
-                # too close to call by unit vectors: by the formula itself
-                x, y = va[p].astype(float), vb[q].astype(float)
-                link[p, q] = x @ y / (np.sqrt(x @ x) * np.sqrt(y @ y)) >= threshold
-            if same and i == k:
-                np.fill_diagonal(link, False)
-            if not link.any():
-                continue
-            a, b = _groups(link, ra, rb)
-            at = np.flatnonzero(link.any(1))
-            rep.append(ra[at])
-            low.append(a[at])
-            n.append((link[at] * nb).sum(1))
-            if not (same and i == k):
-                at = np.flatnonzero(link.any(0))
-                rep.append(rb[at])
-                low.append(b[at])
-                n.append((link[:, at] * na[:, None]).sum(0))
-        cat = lambda x: np.concatenate(x) if x else np.zeros(0, np.int64)
-        return pa.Table.from_arrays([pa.array(cat(rep)), pa.array(cat(low)), pa.array(cat(n))], schema=out)
-
-    return packed.mapInArrow(deal, "a long, z long, side int, " + blocks_sql.split(", ", 1)[1]).groupBy("a", "z").applyInArrow(join, "rep long, low long, n long")
-
-
-def _tile_box(t: pa.Table) -> pa.Table:
-    lo = np.array([np.frombuffer(x) for x in t["lo"].to_pylist()]).min(0)
-    hi = np.array([np.frombuffer(x) for x in t["hi"].to_pylist()]).max(0)
-    return pa.table({"tile": [t["tile"][0].as_py()], "lo": [lo.tobytes()], "hi": [hi.tobytes()]}, schema=pa.schema([("tile", pa.int64()), ("lo", pa.binary()), ("hi", pa.binary())]))
+    return met.mapInArrow(join, "rep long, low long, n long")

@@ -387,6 +387,32 @@ def test_vector_join(spark, kind):
     assert vector_join.cosine_links(df.where("false")).count() == 0
 
 
+def shuffled(spark):
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
+    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
+
+
+def test_vector_join_deals_no_vectors_to_pairs_of_tiles(spark, monkeypatch):
+    """Directions without any order: every pair of tiles meets, and one group of near copies spans many tiles."""
+    monkeypatch.setattr(vector_join, "TILE_BYTES", 16 * 32 * 8, raising=False)
+    rng = np.random.default_rng(5)
+    v = rng.normal(size=(6000, 32)).astype(np.float32)
+    v[::5] = v[0] + rng.normal(size=(1200, 32)) * 0.03
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<float>").repartition(4).persist()
+    assert df.count() == 6000
+    before = shuffled(spark)
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in vector_join.cosine_links(df, block=16).collect()}
+    assert got == {i: (1199, 0) if i % 5 == 0 else (0, i) for i in range(6000)}
+    assert shuffled(spark) - before < 5 * v.nbytes
+    df.unpersist()
+
+
+def test_links_fold_to_a_row_each():
+    rep, low = np.array([7, 9, 9, 4, 30, 8]), np.array([5, 7, 9, 4, 8, 8])
+    got = vector_join._fold(rep, low, np.array([1, 2, 3, 4, 5, 6]))
+    assert [x.tolist() for x in got] == [[4, 7, 8, 9, 30], [4, 5, 8, 5, 8], [4, 1, 6, 5, 5]]
+
+
 def test_language_id(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     model = language_id.fit_calibrated(docs.where("doc_id % 5 <> 0"))
