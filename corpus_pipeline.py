@@ -29,7 +29,9 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = line_dedup(docs, words=T_WORDS).where("n_removed = 0 or trim(both ' \t\n\r' from text) <> ''")
+    # each row is generated first: a filter would be pushed below the texts' projection and split them once for each line
+    out = line_dedup(docs, words=T_WORDS).select(F.explode(F.array(F.struct("*"))).alias("row")).select("row.*")
+    out = out.where("n_removed = 0 or trim(both ' \t\n\r' from text) <> ''")
     changed = F.col("n_removed") > 0
     columns = {"n_chars": F.when(changed, F.length("text").cast("long")).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {}
     return out.withColumns(columns).select(*docs.columns)

@@ -210,6 +210,18 @@ def test_line_dedup_counts_words_too(spark):
     assert {r["doc_id"]: r["text"] for r in out.collect()} == {1: "first\n" + lines[8], 2: "second"}
 
 
+def test_pipeline_lines_filter_finished_texts(spark):
+    import corpus_pipeline
+
+    long = " ".join(f"w{i}" for i in range(60))
+    df = frame(spark, [(1, long, 3), (2, long, 3), (3, f"{long}\nown words", 3), (4, "", 0), (5, None, None)], "doc_id long, text string, n_chars long")
+    out = corpus_pipeline.lines(spark, df, "")
+    got = {r["doc_id"]: (r["text"], r["n_chars"]) for r in out.collect()}
+    assert got == {1: (long, 3), 3: ("own words", 9), 4: ("", 0), 5: (None, None)}
+    splits = [x._jdf.queryExecution().optimizedPlan().toString().count("split(") for x in (out, line_dedup.line_dedup(df, words=line_dedup.T_WORDS))]
+    assert splits[0] == splits[1]
+
+
 def test_line_dedup_lets_other_columns_have_any_names(spark):
     names = ["_id", "_starts", "_counted", "_gone", "_lines", "_d", "_t", "_row", "_h", "a.b"]
     docs = [(1, "a\nb\nc\nd"), (2, "x\na\nb\nc"), (3, None), (4, "")]
