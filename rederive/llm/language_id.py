@@ -1,7 +1,8 @@
 """Language identification by interpolated Kneser-Ney character models, one for each language.
 
 A word is scored on its own, between boundary marks, so a text's score is the sum of its words' scores and each
-distinct word is scored once per process.  The models of all languages share one sorted array of n-gram hashes with a
+distinct word is scored once per process.  Texts are cut into pieces at white space and common marks; each distinct
+piece is searched for words once per process.  The models of all languages share one sorted array of n-gram hashes with a
 column of log-probabilities and one of back-off weights for each language: a binary search serves all languages.
 The language of the lowest cross-entropy per letter wins; a text whose cross-entropy lies far above what its
 language's own texts show is rejected.
@@ -11,8 +12,9 @@ from __future__ import annotations
 
 import re
 import uuid
-from collections import Counter
+from collections import Counter, defaultdict
 from functools import reduce
+from itertools import chain, count, islice
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +31,8 @@ REJECT_Z, SPREAD = 8.0, 300.0
 _EDGE = "\x02"
 _WORD = re.compile(r"[^\W\d_]+")
 _TABLE = 500_000
+#: Longer pieces are not remembered beyond their batch.
+_LONG = 64
 
 
 def words(text: str | None) -> list[str]:
@@ -41,6 +45,16 @@ def words(text: str | None) -> list[str]:
     return [x for w in found for x in ("".join(ch if ch.isalpha() else " " for ch in w).split() if not w.isalpha() else (w,))]
 
 
+def pieces(text: str | None) -> list[str]:
+    """The text in lower case, cut where no letter stands: the words of the pieces, in turn, are those of the text."""
+    if not text:
+        return []
+    text = text.lower()
+    for mark in ',.;:!?"()':
+        text = text.replace(mark, " ")
+    return text.split()
+
+
 def _grams(counts: Counter, order: int) -> Counter:
     out: Counter = Counter()
     for w, n in counts.items():
@@ -50,32 +64,79 @@ def _grams(counts: Counter, order: int) -> Counter:
     return out
 
 
+def _distinct(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where each distinct value of x stands, and for each of x the index of its value among those."""
+    order = np.argsort(x)
+    first = np.diff(x[order], prepend=x[order[:1]]) != 0
+    first[:1] = True
+    again = np.empty(len(x), np.int64)
+    again[order] = np.cumsum(first) - 1
+    return order[first], again
+
+
+def _word_counts(counts: Counter) -> Counter:
+    """Counts of words from those of pieces."""
+    out: Counter = Counter()
+    for x, n in counts.items():
+        for w in (x,) if x.isalpha() else words(x):
+            out[w] += n
+    return out
+
+
+def _gram_sums(counts: Counter, held: Counter, order: int) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """The n-grams of words, the sums of their counts and of their counts in held, whose words are all in counts."""
+    names = list(counts)
+    size = np.fromiter(map(len, names), np.int64, len(names)) + 1
+    pad = _EDGE * (order - 1)
+    flat = np.frombuffer("".join(pad + w + _EDGE for w in names).encode("utf-32-le"), np.uint32)
+    there = np.zeros(int(flat.max(initial=0)) + 1, bool)
+    there[flat] = True
+    alphabet = np.flatnonzero(there).astype(np.uint32)
+    base = len(alphabet)
+    if base**order >= 1 << 63:  # a gram doesn't fit 64 bits
+        own, kept = _grams(counts, order), _grams(held, order)
+        return list(own), np.array(list(own.values()), np.int64), np.array([kept[g] for g in own], np.int64)
+    code = (np.cumsum(there) - 1)[flat]
+    start = np.arange(size.sum()) + np.repeat(np.arange(len(names)) * (order - 1), size)
+    key = np.zeros(len(start), np.int64)
+    for k in range(order):
+        key = key * base + code[start + k]
+    at, back = _distinct(key)
+    grams = flat[start[at][:, None] + np.arange(order)].tobytes().decode("utf-32-le")
+    sums = []
+    for c_ in (counts, held):
+        n = np.zeros(len(at), np.int64)
+        np.add.at(n, back, np.repeat(np.fromiter((c_[w] for w in names), np.int64, len(names)), size))
+        sums.append(n)
+    return [grams[i : i + order] for i in range(0, len(grams), order)], *sums
+
+
 def gram_counts(df: DataFrame, text: str, lang: str, order: int, held=None) -> DataFrame:
     """lang, gram, n and n_held over all texts, n_held over those for which held (a Column) is true: words are counted in
     each task and turned into n-grams before the shuffle."""
     schema = pa.schema([("lang", pa.string()), ("gram", pa.string()), ("n", pa.int64()), ("n_held", pa.int64())])
 
-    def count(batches):
+    def tally(batches):
         found: dict[tuple[str, bool], Counter] = {}
 
         def flush():
             for k in {k for k, _ in found}:
-                kept, rest = (_grams(found.get((k, x), Counter()), order) for x in (True, False))
+                kept, rest = (_word_counts(found.pop((k, x), Counter())) for x in (True, False))
                 rest.update(kept)
-                n = pa.array([kept[g] for g in rest], pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array([k] * len(rest), pa.string()), pa.array(list(rest), pa.string()), pa.array(list(rest.values()), pa.int64()), n], schema=schema)
+                grams, n, n_held = _gram_sums(rest, kept, order)
+                yield pa.RecordBatch.from_arrays([pa.array([k] * len(grams), pa.string()), pa.array(grams, pa.string()), pa.array(n), pa.array(n_held)], schema=schema)
             found.clear()
 
         for b in batches:
             for t, k, x in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
-                found.setdefault((k, x), Counter()).update(words(t))
+                found.setdefault((k, x), Counter()).update(pieces(t))
             if sum(map(len, found.values())) > 200_000:
                 yield from flush()
         yield from flush()
 
     rows = df.select(F.col(text).cast("string").alias("text"), F.col(lang).cast("string").alias("lang"), (F.lit(False) if held is None else held).alias("held"))
     rows = rows.where("text is not null and lang is not null")
-    return rows.mapInArrow(count, "lang string, gram string, n long, n_held long").groupBy("lang", "gram").agg(F.sum("n").alias("n"), F.sum("n_held").alias("n_held"))
+    return rows.mapInArrow(tally, "lang string, gram string, n long, n_held long").groupBy("lang", "gram").agg(F.sum("n").alias("n"), F.sum("n_held").alias("n_held"))
 
 
 def _hashes(codes: np.ndarray, order: int):
@@ -131,6 +192,14 @@ def _kneser_ney(codes: np.ndarray, counts: np.ndarray, alphabet: int):
     return out, root
 
 
+def _find(keys: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """Where each of h stands in sorted keys; len(keys) says: not there."""
+    at = np.searchsorted(keys, h)
+    at[at == len(keys)] = 0
+    at[keys[at] != h] = len(keys)
+    return at
+
+
 class LanguageModel:
     """Models of all languages in sorted hash arrays; plain arrays only, so it may be broadcast by its state."""
 
@@ -186,49 +255,55 @@ class LanguageModel:
         pad = _EDGE * (self.order - 1)
         flat = np.frombuffer("".join(pad + w + _EDGE for w in new).encode("utf-32-le"), np.uint32).astype(np.uint64)
         start = np.arange(size.sum()) + np.repeat(np.arange(len(new)) * (self.order - 1), size)
-        codes = flat[start[:, None] + np.arange(self.order)]
+        # words share most of their n-grams: each distinct one is looked up once
+        at, again = _distinct(_hash(np.lib.stride_tricks.sliding_window_view(flat, self.order))[start])
+        codes = flat[start[at][:, None] + np.arange(self.order)]
         out = np.tile(self.root.astype(np.float32), (len(codes), 1))
-        edges = _hashes(np.full((1, self.order), ord(_EDGE), np.uint64), self.order)
+        before = _hashes(codes[:, :-1], self.order - 1)
         back = None
-        for keys, logp, weight, h, edge in zip(self.keys, self.logp, self.back, _hashes(codes, self.order), edges, strict=True):
-            at = np.searchsorted(keys, h)
-            at[at == len(keys)] = 0
-            at[keys[at] != h] = len(keys)  # the last row says: not there
+        for keys, logp, weight, h in zip(self.keys, self.logp, self.back, _hashes(codes, self.order), strict=True):
             if back is not None:
                 out += back
-            p = logp[at]
+            p = logp[_find(keys, h)]
             np.copyto(out, p, where=~np.isnan(p))
-            # as a context this gram stands before the next character; before a word stand edges alone
-            k = np.searchsorted(keys, edge[0])
-            at = np.concatenate([[0], at[:-1]])
-            at[first] = k if k < len(keys) and keys[k] == edge[0] else len(keys)
-            back = weight[at]
-        return np.add.reduceat(out, first, axis=0)
+            if (context := next(before, None)) is not None:
+                back = weight[_find(keys, context)]
+        return np.add.reduceat(out[again], first, axis=0)
 
     def cross_entropies(self, texts: list[str | None], table: dict) -> tuple[np.ndarray, np.ndarray]:
         """Nats per letter and word end of each text under each language, and each text's letters."""
-        split = [words(t) for t in texts]
-        known: dict[str, int] = table.setdefault("words", {})
-        new = list({w for s in split for w in s if w not in known})
-        if len(known) + len(new) > _TABLE:
-            known.clear()
-            table["rows"] = []
-            new = list({w for s in split for w in s})
-        rows = table.setdefault("rows", [])
-        base = len(known)
-        for at in range(0, len(new), 20_000):
-            rows.append(self.score_words(new[at : at + 20_000]))
-        known.update(zip(new, range(base, base + len(new)), strict=True))
-        if len(rows) > 1:
-            rows[:] = [np.concatenate(rows)]
+        if "known" not in table or max(len(table["known"]), len(table["letters"])) > _TABLE:
+            # a new piece gets the number of the next row
+            table.update(known=defaultdict(count().__next__), rows=np.zeros((0, len(self.langs)), np.float32), letters=np.zeros(0, np.int64), words=np.zeros(0, np.int64))
+        known, before = table["known"], len(table["known"])
+        at = [np.fromiter(map(known.__getitem__, s), np.int64, len(s)) for s in map(pieces, texts)]
+        if len(known) > before:
+            self._learn(list(islice(reversed(known), len(known) - before))[::-1], table)
+        rows, letters_of, words_of = table["rows"], table["letters"], table["words"]
         out, letters = np.zeros((len(texts), len(self.langs))), np.zeros(len(texts), np.int64)
-        for i, s in enumerate(split):
-            if s:
-                n = sum(map(len, s))
+        for i, k in enumerate(at):
+            if n := int(letters_of[k].sum()):
                 letters[i] = n
-                out[i] = -rows[0][np.fromiter(map(known.__getitem__, s), np.int64, len(s))].sum(0) / (n + len(s))
+                out[i] = -rows[k].sum(0) / (n + words_of[k].sum())
         return out, letters
 
+    def _learn(self, new: list[str], table: dict) -> None:
+        """Rows of new pieces, in their order: a word's own, or the sum of those of a piece's words."""
+        split = [(x,) if x.isalpha() else words(x) for x in new]
+        n = np.fromiter(map(len, split), np.int64, len(split))
+        flat = list(chain.from_iterable(split))
+        rows = np.zeros((len(new), len(self.langs)), np.float32)
+        if flat:
+            scores = np.concatenate([self.score_words(flat[at : at + 20_000]) for at in range(0, len(flat), 20_000)])
+            some, ends = n > 0, np.cumsum(n)
+            rows[some] = np.add.reduceat(scores, (ends - n)[some], axis=0)
+        table["rows"] = np.concatenate([table["rows"], rows])
+        table["letters"] = np.concatenate([table["letters"], np.fromiter((sum(map(len, s)) for s in split), np.int64, len(split))])
+        table["words"] = np.concatenate([table["words"], n])
+        for x in new:
+            if len(x) > _LONG:
+                del table["known"][x]
+
 
 _PRED = [("lang_pred", pa.string()), ("score", pa.float64()), ("cross_entropy", pa.float64()), ("rejected", pa.bool_())]
 PRED_SQL = "lang_pred string, score double, cross_entropy double, rejected boolean"
