@@ -296,6 +296,25 @@ def test_tokens_equal_whole_texts():
     assert got == want
 
 
+def test_lines_of_tokens_are_remembered_alone(monkeypatch):
+    """Lines meet in ever new pairs: a part that holds line feeds is made of its lines, and its ids are those of the whole text."""
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(tokenizer_path())
+    rng = random.Random(6)
+    alphabet = [" ", " ", " ", "\n", "\n", "\n\n", "\r\n", "\t", "a", "Bé", "the", "'s", "'", ".", ",", "12", "_", "ɏ", "ɐ", "ª", "中", "\xa0", "\x1c", "\x85"]
+    texts = ["".join(rng.choice(alphabet) for _ in range(rng.randint(0, 25))) for _ in range(3000)] + ["a \nfoo b\nfoo", "b\nfoo a \nfoo", "x y\nz\n", "\nx y", "a b\n'll c"]
+    pairs = [f"one {x}.\n{y} two" for x in ("ab", "cd", "ef", "gé", "hi", "jk") for y in ("Lm", "No", "Pq", "Rs", "Té", "Uv")]
+    monkeypatch.setattr(tokens, "big_cache", lambda owner, kept={}: kept)
+    got = tokens.encoder(tokenizer_path(), 0)(pairs)
+    parts = next(iter(tokens.big_cache("").values()))[0]
+    assert len(parts) == 14 and len(parts.lines) == 6  # six words with and without their mark, "two" and the first word
+    for some, ids in ((pairs, got), (texts, tokens.encoder(tokenizer_path(), 0)(texts))):
+        assert ids == [np.array([*t.encode(x, add_special_tokens=False).ids, 0], "<u4").tobytes() for x in some]
+    monkeypatch.setattr(tokens, "TABLE", 5)
+    assert tokens.encoder(tokenizer_path(), 0)(pairs) == got
+
+
 def test_token_store(spark, tmp_path):
     docs = [(3, "hello world"), (1, None), (2, ""), (9, "a b c " * 400), (5, "x"), (5, "x"), (-4, "ünï")]
     store = token_store.TokenStore.write(frame(spark, docs).withColumn("part", F.lit(1)), str(tmp_path / "s"), tokenizer_path(), bytes_each=20)
