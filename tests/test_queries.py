@@ -6,6 +6,7 @@ import glob
 import os
 
 import duckdb
+import pyarrow as pa
 import pytest
 
 import __spark_entry__ as entry
@@ -50,3 +51,27 @@ def test_reported_projection():
     from rederive.analysis import storage  # noqa: F401
 
     assert round(670 * 730 / 90 * 0.5) == 2717
+
+
+@pytest.mark.parametrize("rows_each", [3, 1 << 15])
+def test_cogroup_takes_many_keys_a_call_and_nulls_match_nothing(spark, tmp_path, rows_each):
+    from rederive.workloads import ops
+
+    sides = {"orders": [1, 2, 2, 5, None, -7, *range(100, 160)], "lineitem": [2, 2, 2, 3, 5, None, None, *[4] * 50, *range(130, 190)]}
+    for name, keys in sides.items():
+        spark.createDataFrame([(k,) for k in keys], f"{name[0]}_orderkey long").write.parquet(f"{tmp_path}/{name}.parquet")
+    sql = ops.SQL["cogroup_orders_lines"]
+    for name in sides:
+        sql = sql.replace(f"from {name} ", f"from '{tmp_path}/{name}.parquet/*.parquet' ")
+    out = ops.cogroup_orders_lines(spark, str(tmp_path), rows_each)
+    assert sorted(map(tuple, out.collect()), key=repr) == sorted(duckdb.sql(sql).fetchall(), key=repr)
+    whole = [pa.table({"k": pa.array(keys, pa.int64())}) for keys in sides.values()]
+    assert sorted(zip(*ops.counted_both(*whole).to_pydict().values(), strict=True), key=repr) == sorted(map(tuple, out.collect()), key=repr)
+
+
+def test_cogroup_of_empty_sides(spark, tmp_path):
+    from rederive.workloads import ops
+
+    spark.createDataFrame([], "o_orderkey long").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.createDataFrame([(1,), (1,)], "l_orderkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert [tuple(x) for x in ops.cogroup_orders_lines(spark, str(tmp_path)).collect()] == [(1, 0, 2)]
