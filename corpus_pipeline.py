@@ -47,7 +47,8 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return pack_documents(docs, tokenizer_path())
+    # the executors' heaps have grown over the stages before: little is left for the workers
+    return pack_documents(docs, tokenizer_path(), thrifty=True)
 
 
 STAGES = [("language_id", language_id), ("line_dedup", lines), ("ngram_join", near_duplicates), ("decontamination", decontamination), ("packing", packing)]

@@ -120,19 +120,20 @@ def halves(pieces: list, total: int) -> list[list]:
 _PIECES = pa.schema([(x, pa.int64()) for x in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")])
 
 
-def pack_documents(df: DataFrame, tokenizer: str, length: int = 1024, max_segments: int = 256, max_loss: int | None = None, end_id: int | None = 0, id_col: str = "doc_id", text_col: str = "text", buffer_tokens: int = 2_000_000) -> DataFrame:
+def pack_documents(df: DataFrame, tokenizer: str, length: int = 1024, max_segments: int = 256, max_loss: int | None = None, end_id: int | None = 0, id_col: str = "doc_id", text_col: str = "text", buffer_tokens: int = 2_000_000, thrifty: bool = False) -> DataFrame:
     """Pack all documents (null text: empty), end_id behind each, into sequences of at most length tokens.
 
     Every token of a document bears loss.  Documents are cut freely: whole sequences of one document first, then the
     remainders are packed by their vectors, the largest one that waits filling a bin's last place.  A task packs what
     it reads, without a shuffle, in bulks of about buffer_tokens; its last sequence, if not full, is cut into
     lengths that are powers of two.  A row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id,
-    offset.  Repeated doc_ids and nulls stay rows of their own; an empty table gives no pieces."""
+    offset.  Repeated doc_ids and nulls stay rows of their own; an empty table gives no pieces.  thrifty: workers hold less
+    memory and take more time, for the same pieces."""
     df = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     max_loss = max_loss or length
 
     def run(batches):
-        encode, part = encoder(tokenizer, end_id), TaskContext.get().partitionId()
+        encode, part = encoder(tokenizer, end_id, thrifty), TaskContext.get().partitionId()
         packer, whole, extra = Packer((length, max_segments, max_loss), True), 0, 0
         items, demands, held, room = [], [], 0, min(length, max_loss)
 
@@ -151,6 +152,8 @@ def pack_documents(df: DataFrame, tokenizer: str, length: int = 1024, max_segmen
             return rows([(2 * n, p) for n, p in bins])
 
         for b in batches:
+            if thrifty:
+                c.give_back()
             for some in c.slices([b], "text", 1_000_000, keep="tokens"):
                 full = []
                 for doc, ids in zip(some.column(0).to_pylist(), map(memoryview, encode(some.column(1).to_pylist())), strict=True):

@@ -315,6 +315,40 @@ def test_lines_of_tokens_are_remembered_alone(monkeypatch):
     assert tokens.encoder(tokenizer_path(), 0)(pairs) == got
 
 
+def test_thrifty_tables_hold_only_parts_that_come_again(monkeypatch):
+    """The pipeline's last stage took too much memory: most of a worker's table were words that stand once in its texts."""
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(tokenizer_path())
+    rng = random.Random(8)
+    once = ["".join(rng.choice("abcdefghié") for _ in range(12)) for _ in range(20_000)]
+    texts = [f"the {' often '.join(once[k : k + 20])} and.\nThen ab" for k in range(0, len(once), 20)]
+    want = [np.array([*t.encode(x, add_special_tokens=False).ids, 0], "<u4").tobytes() for x in texts]
+    monkeypatch.setattr(tokens, "big_cache", lambda owner, kept={}: kept)
+    assert tokens.encoder(tokenizer_path(), 0, thrifty=True)(texts) == want
+    parts = next(iter(tokens.big_cache("").values()))[0]
+    assert {"often", "and.", "ab", "and"} <= set(parts) and len(parts) + len(parts.lines) < 500  # the rest by chance of their marks
+    assert tokens.encoder(tokenizer_path(), 0, thrifty=True)(texts) == want
+    assert len(parts) > 20_000
+    monkeypatch.setattr(tokens, "THRIFTY_TABLE", 5)
+    monkeypatch.setattr(tokens, "MARKS", 4)
+    parts.seen = parts.lines.seen = None
+    thrifty = tokens.encoder(tokenizer_path(), 0, thrifty=True)
+    assert [thrifty([x])[0] for x in texts] == want and len(parts) < 100
+    assert tokens.encoder(tokenizer_path(), 0)(texts) == want and parts.seen is None and len(parts) > 20_000
+
+
+def test_pipeline_packs_thriftily(spark, monkeypatch):
+    import corpus_pipeline
+
+    asked = {}
+    monkeypatch.setattr(corpus_pipeline, "pack_documents", lambda docs, path, **kw: asked.update(kw) or packing.pack_documents(docs, path, **kw))
+    docs = frame(spark, sample_texts(9)).repartition(2, "doc_id").cache()
+    got = corpus_pipeline.packing(spark, docs, "")
+    assert asked == {"thrifty": True}
+    assert sorted(got.collect()) == sorted(packing.pack_documents(docs, tokenizer_path()).collect())
+
+
 def test_token_store(spark, tmp_path):
     docs = [(3, "hello world"), (1, None), (2, ""), (9, "a b c " * 400), (5, "x"), (5, "x"), (-4, "ünï")]
     store = token_store.TokenStore.write(frame(spark, docs).withColumn("part", F.lit(1)), str(tmp_path / "s"), tokenizer_path(), bytes_each=20)
