@@ -315,6 +315,26 @@ def test_lines_of_tokens_are_remembered_alone(monkeypatch):
     assert tokens.encoder(tokenizer_path(), 0)(pairs) == got
 
 
+def test_distinct_parts_are_looked_up_once_a_call(monkeypatch):
+    """Every part of every text was looked up in the table, which took a third of the encoding."""
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(tokenizer_path())
+    asked = []
+    monkeypatch.setattr(tokens, "big_cache", lambda owner, kept={}: kept)
+    monkeypatch.setattr(tokens._Parts, "get", lambda self, x, *a: asked.append(x) or dict.get(self, x, *a), raising=False)
+    monkeypatch.setattr(tokens._Parts, "__getitem__", lambda self, x: asked.append(x) or (dict.get(self, x) or self.__missing__(x)), raising=False)
+    texts = [f"one {'two three. ' * 50}four.\nFive" for _ in range(20)]
+    odd = ["x  y", "x y\n", "x \ny z", "x y\n\nz w", "x y\r\nz", "x \n", "x y\nz  w\nv", " x", "x", "x ", "\nx y", "x\ny z\nw", "x y \nz w\nv u", None, ""]
+    for some in (texts, [*odd, *texts, *odd], odd):
+        want = [np.array([*t.encode(x or "", add_special_tokens=False).ids, 0], "<u4").tobytes() for x in some]
+        assert tokens.encoder(tokenizer_path(), 0)(some) == want
+        assert tokens.encoder(tokenizer_path(), 0, thrifty=True)(some) == want
+    asked.clear()
+    tokens.encoder(tokenizer_path(), 0)(texts)
+    assert 0 < len(asked) <= 20 + 10  # each text's first part, then distinct parts
+
+
 def test_thrifty_tables_hold_only_parts_that_come_again(monkeypatch):
     """The pipeline's last stage took too much memory: most of a worker's table were words that stand once in its texts."""
     from tokenizers import Tokenizer
